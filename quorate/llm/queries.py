@@ -21,8 +21,14 @@ def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_features(media.store_texts(runtime.load(spark, sf_dir, "documents")))
 
 
+def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quorate.llm import packing
+
+    return packing.pack(runtime.load(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op5_media_columns]
+    own = [op1_language_id, op5_media_columns, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
