@@ -27,8 +27,14 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(runtime.load(spark, sf_dir, "documents"))
 
 
+def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quorate.llm import minmax
+
+    return minmax.groups(runtime.load(spark, sf_dir, "documents"), shingle=3, percent=85)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op5_media_columns, op10_best_fit_packing]
+    own = [op1_language_id, op5_media_columns, op8_minhash_near_dedup, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
