@@ -15,9 +15,11 @@ are packed like others. An empty table gives an empty result. Columns other than
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +32,7 @@ CAPACITY = 2048
 QUANTUM = 16
 DEPTH = 4
 END_ID = 0
-CACHED_CHUNKS = 300_000
+CACHED_CHUNKS = 500_000
 
 _tokenizers: dict[str | None, ChunkTokenizer] = {}
 
@@ -38,9 +40,14 @@ _tokenizers: dict[str | None, ChunkTokenizer] = {}
 class ChunkTokenizer:
     """Ids by a tokenizer whose pre-tokenizer never joins text across ASCII white space.
 
-    Such text can be encoded chunk by chunk; a chunk seen before is looked up. The cache is bounded.
+    Such text can be encoded chunk by chunk; a chunk seen before is looked up. A new chunk that is a run of Latin
+    letters and then plain punctuation is put together from the ids of the two, as the pre-tokenizer cuts there and
+    the normalizer lower-cases; new letter runs are encoded many at once and told apart by their word-end tokens.
+    Any other new chunk is encoded as it stands. Both caches are bounded.
     """
 
+    SIMPLE = re.compile(r"([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([!-&(-/:-@\[-`{-~]*)")
+
     def __init__(self, path: str | None = None):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
@@ -50,25 +57,67 @@ class ChunkTokenizer:
 
             path = _tokenizer_assets.path("word_bpe_49k.json")
         self.model = Tokenizer.from_file(path)
+        vocabulary = self.model.get_vocab(with_added_tokens=True)
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        for token, i in vocabulary.items():
+            self.ends[i] = token.endswith("</w>")
         self.known: dict[bytes, bytes] = {}
+        self.parts: dict[str, bytes] = {"": b""}
+
+    def _encode_each(self, chunks: list[str]) -> list[bytes]:
+        return [np.array(e.ids, "<u4").tobytes() for e in self.model.encode_batch_fast(chunks, add_special_tokens=False)]
+
+    def _learn_parts(self, parts: list[str]) -> None:
+        for at in range(0, len(parts), 2000):
+            some = parts[at : at + 2000]
+            ids = np.array(self.model.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
+            cuts = (np.flatnonzero(self.ends[ids]) + 1).tolist()
+            if len(cuts) == len(some):
+                raw, start = ids.tobytes(), 0
+                for p, end in zip(some, cuts):
+                    self.parts[p] = raw[4 * start : 4 * end]
+                    start = end
+            else:
+                self.parts.update(zip(some, self._encode_each(some)))
 
     def learn(self, chunks: set[bytes]) -> None:
+        """Put chunks that are not known into the caches."""
         if len(self.known) > CACHED_CHUNKS:
             self.known.clear()
-        missing = [c for c in chunks if c not in self.known]
-        for c, e in zip(missing, self.model.encode_batch([c.decode("utf-8") for c in missing], add_special_tokens=False)):
-            self.known[c] = np.array(e.ids, "<u4").tobytes()
+        if len(self.parts) > CACHED_CHUNKS:
+            self.parts = {"": b""}
+        simple, other, letters, marks = [], [], set(), set()
+        match = self.SIMPLE.fullmatch
+        for c in chunks:
+            m = match(c.decode("utf-8"))
+            if m and b"<|" not in c:
+                word, mark = m.groups()
+                word = word.lower()
+                simple.append((c, word, mark))
+                letters.add(word)
+                marks.add(mark)
+            else:
+                other.append(c)
+        self._learn_parts(list(letters.difference(self.parts)))
+        marks = list(marks.difference(self.parts))
+        self.parts.update(zip(marks, self._encode_each(marks)))
+        for c, word, mark in simple:
+            self.known[c] = self.parts[word] + self.parts[mark]
+        self.known.update(zip(other, self._encode_each([c.decode("utf-8") for c in other])))
 
     def encode(self, texts: list[bytes | None]) -> list[bytes]:
         """Little-endian 32-bit ids of each text, without an end mark."""
-        out = []
-        for raw in texts:
-            chunks = raw.split() if raw else []
-            try:
-                out.append(b"".join(map(self.known.__getitem__, chunks)))
-            except KeyError:
-                self.learn(set(chunks))
-                out.append(b"".join(map(self.known.__getitem__, chunks)))
+        split = [raw.split() if raw else [] for raw in texts]
+        out: list[bytes] = []
+        for at in range(0, len(split), 200):  # some texts at a time, so that new words are encoded together
+            some = split[at : at + 200]
+            distinct = set(chain.from_iterable(some))
+            fresh = distinct.difference(self.known)
+            if fresh:
+                self.learn(fresh)
+                self.learn(distinct.difference(self.known))  # none, but where the cache was just emptied
+            look = self.known.__getitem__
+            out.extend(b"".join(map(look, chunks)) for chunks in some)
         return out
 
 

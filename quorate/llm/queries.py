@@ -27,6 +27,13 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(runtime.load(spark, sf_dir, "documents"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quorate.llm import toxicity
+
+    docs = runtime.load(spark, sf_dir, "documents")
+    return toxicity.scores(docs, toxicity.train(docs, runtime.load(spark, sf_dir, "labels")))
+
+
 def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quorate.llm import minmax
 
@@ -34,7 +41,7 @@ def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op5_media_columns, op8_minhash_near_dedup, op10_best_fit_packing]
+    own = [op1_language_id, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
