@@ -5,10 +5,11 @@ are kept, which gives twice as many signature values as evaluations. Bands of th
 confirmed on the full shingle sets. The number of values in a band is the largest for which a pair exactly at the
 threshold misses all bands with a probability of at most ``MISS``.
 
-Documents with equal sets become one class before anything is compared. In each bucket only pairs with one pivot are
-checked at first; after that, members that the found links already join need no more checks, and only members of
-different components in a common bucket remain. They are checked against new pivots while these pairs are many, and
-then all of them, so no link is lost and no group is expanded into all its pairs while it holds together.
+Documents with equal sets become one class before anything is compared. A document of which too few shingles occur in
+any other candidate is set aside: it cannot link. In each bucket only pairs with one pivot are checked at first; after
+that, members that the found links already join need no more checks, and only members of different components in a
+common bucket remain. They are checked against new pivots while these pairs are many, and then all that the counts of
+shared shingles leave possible, so no link is lost and no group is expanded into all its pairs while it holds together.
 
 Documents without words (null text too) have no shingles and no links. Rows with a null doc_id are linked with nothing
 and have a null component. Rows that repeat a doc_id are grouped by their own texts, row by row. Empty tables give empty results. Ties need no rule, as a component is named by its least doc_id.
@@ -32,7 +33,7 @@ PERMUTATIONS = 64
 MISS = 1e-6
 BROADCAST_IDS = 1_000_000
 PAIRS_A_MEMBER = 4
-PIVOT_ROUNDS = 4
+PIVOT_ROUNDS = 2
 
 _draw = np.random.default_rng(20240229)
 _MULTIPLY = _draw.integers(1, 1 << 63, PERMUTATIONS, np.uint64) | np.uint64(1)
@@ -104,28 +105,36 @@ def shingle_sets(docs: DataFrame, shingle: int) -> DataFrame:
     return docs.mapInArrow(collect, "doc_id long, shingles array<long>")
 
 
-def _confirmed(docs: DataFrame, pairs: DataFrame, shingle: int, percent: int, scratch: runtime.Scratch) -> DataFrame:
-    """The pairs (a, b) whose full sets reach the threshold. ``pairs`` is a stored table."""
-    ids = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    ids = scratch.save(ids, "ids")
-    if ids.count() <= BROADCAST_IDS:  # 8 bytes each, so a few megabytes at most; beyond that both sides are shuffled
-        ids = F.broadcast(ids)
-    texts = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").join(ids, "doc_id", "left_semi")
-    sets = scratch.save(shingle_sets(texts, shingle), "sets")
+def _confirmed(sets: DataFrame, pairs: DataFrame, percent: int, scratch: runtime.Scratch) -> DataFrame:
+    """The pairs (a, b) whose full sets reach the threshold."""
     with_b = pairs.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb")), "b")
     with_both = with_b.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
-    shared = F.size(F.array_intersect("sa", "sb")).cast("long")
+    both = with_both.withColumn("_q_shared", F.size(F.array_intersect("sa", "sb")).cast("long"))
     total = F.size("sa") + F.size("sb") - F.col("_q_shared")
-    links = with_both.withColumn("_q_shared", shared).where((F.col("_q_shared") > 0) & (100 * F.col("_q_shared") >= percent * total))
-    found = scratch.save(links.select("a", "b"), "links")
-    scratch.free(sets)
-    return found
+    links = both.where((F.col("_q_shared") > 0) & (100 * F.col("_q_shared") >= percent * total))
+    return scratch.save(links.select("a", "b").distinct(), "links")
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
+def _candidates(docs: DataFrame, members: DataFrame, shingle: int, percent: int, scratch: runtime.Scratch) -> tuple[DataFrame, DataFrame]:
+    """The members that can link with anything, with ``c``, and the full sets of all members.
+
+    ``c`` counts a document's shingles that some other member has too. No intersection is larger, so a document with
+    c < percent of n has no link, and neither has a pair whose least c is too small for the two sizes.
+    """
+    ids = scratch.save(members.select(F.col("rep").alias("doc_id")).distinct(), "ids")
+    wanted = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids  # 8 bytes each; beyond that both sides are shuffled
+    texts = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").join(wanted, "doc_id", "left_semi")
+    sets = scratch.save(shingle_sets(texts, shingle), "sets")
+    lone = sets.select("doc_id", F.explode("shingles").alias("s")).groupBy("s").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("top")).where("rep = top")
+    own = lone.groupBy("rep").agg(F.count("*").alias("lone"))
+    able = members.join(own, "rep", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0))).where(100 * F.col("c") >= percent * F.col("n"))
+    return able.select("key", "rep", "n", "c"), sets
+
+
 def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | None = None) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for every row of ``docs``; see the module text.
 
@@ -136,58 +145,55 @@ def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | No
     signed = scratch.save(signatures(docs, shingle, percent / 100), "signed")
     named = signed.where("doc_id is not null and n_shingles > 0")
     classes = scratch.save(named.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands")), "classes")
-    members = classes.select(F.explode("bands").alias("key"), "rep", "n")
-    shared = members.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high")
-    members = scratch.save(members.join(shared, "key").select("key", "rep", "n", "low"), "members")
-    near = F.least("n", "other_n") * 100 >= percent * F.greatest("n", "other_n")  # sets of sizes further apart can't link
-
-    links = None
-    checked = None
-    known = None
+    spread = classes.select(F.explode("bands").alias("key"), "rep", "n")
+
+    def meeting(rows: DataFrame) -> DataFrame:
+        return rows.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high").select("key")
+
+    met = scratch.save(spread.join(meeting(spread), "key").select("key", "rep", "n"), "met")
+    able, sets = _candidates(docs, met, shingle, percent, scratch)
+    able = scratch.save(able, "able")
+    members = able.join(meeting(able), "key").select("key", "rep", "n", "c")
+
+    most = F.least("c", "other_c")  # no pair shares more
+    possible = 100 * most >= percent * (F.col("n") + F.col("other_n") - most)
+    links = checked = known = None
     for turn in range(PIVOT_ROUNDS + 1):
-        if turn == 0:
-            open_members = members.withColumn("component", F.col("rep"))
-            pivots = members.where("rep = low").selectExpr("key", "rep other", "n other_n", "rep other_component").dropDuplicates(["key", "other", "other_n"])
-            last = False
+        if known is None:
+            at = members.withColumn("component", F.col("rep"))
         else:
-            at = members.join(known, F.col("rep") == F.col("node"), "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("component"))
-            apart = at.groupBy("key").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1").select("key")
-            open_members = scratch.save(at.join(apart, "key").select("key", "rep", "n", "component"), "open")
-            parts = open_members.groupBy("key", "component").agg(F.count("*").alias("k"))
-            size = parts.groupBy("key").agg((F.sum("k") * F.sum("k") - F.sum(F.col("k") * F.col("k"))).alias("x")).agg((F.sum("x") / 2).alias("pairs")).first()["pairs"]
-            if not size:
-                break
-            last = turn == PIVOT_ROUNDS or size <= PAIRS_A_MEMBER * open_members.count()
-            others = open_members.selectExpr("key", "rep other", "n other_n", "component other_component")
-            if last:
-                pivots = others
-            else:  # another pivot in each bucket
-                pick = F.min(F.struct(F.xxhash64(F.lit(turn), "other"), "other", "other_n", "other_component")).alias("p")
-                pivots = others.groupBy("key").agg(pick).selectExpr("key", "p.other other", "p.other_n other_n", "p.other_component other_component")
-        split = F.col("component") < F.col("other_component") if last else F.col("component") != F.col("other_component")
-        raw = open_members.join(pivots, "key").where(split & near).select(F.col("rep").alias("a"), F.col("other").alias("b"))
-        pairs = _ordered(raw)
+            at = members.join(known, F.col("rep") == F.col("node"), "left").select("key", "rep", "n", "c", F.coalesce("component", "rep").alias("component"))
+        apart = at.groupBy("key").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1").select("key")
+        now = scratch.save(at.join(apart, "key").select("key", "rep", "n", "c", "component"), "open")
+        parts = now.groupBy("key", "component").agg(F.count("*").alias("k"))
+        per_key = parts.groupBy("key").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.col("k")).alias("kk"))
+        size = per_key.agg((F.sum(F.col("k") * F.col("k") - F.col("kk")) / 2).alias("pairs"), F.sum("k").alias("rows")).first()
+        if not size["pairs"]:
+            break
+        last = turn == PIVOT_ROUNDS or size["pairs"] <= PAIRS_A_MEMBER * size["rows"]
+        others = now.selectExpr("key", "rep other", "n other_n", "c other_c", "component other_component")
+        if last:
+            split = F.col("component") < F.col("other_component")
+        else:  # one pivot in each bucket: first the document that shares most of its shingles, then others by chance
+            rank = -F.col("other_c") / F.col("other_n") if turn == 0 else F.xxhash64(F.lit(turn), "other")
+            pick = F.min(F.struct(rank.alias("r"), "other", "other_n", "other_c", "other_component")).alias("p")
+            others = others.groupBy("key").agg(pick).select("key", "p.other", "p.other_n", "p.other_c", "p.other_component")
+            split = F.col("component") != F.col("other_component")
+        pairs = _ordered(now.join(others, "key").where(split & possible).select(F.col("rep").alias("a"), F.col("other").alias("b")))
         if checked is not None:
             pairs = pairs.join(checked, ["a", "b"], "left_anti")
         pairs = scratch.save(pairs, "pairs")
-        n = pairs.count()
-        if n:
-            found = _confirmed(docs, pairs, shingle, percent, scratch)
-            links = found if links is None else links.unionByName(found)
-            if note is not None:
-                note.append((n, found.count()))
-            checked = pairs if checked is None else checked.unionByName(pairs)
-            known = components(links, scratch)
-            known = scratch.save(known, "known")
-        elif known is None:
-            break
+        found = _confirmed(sets, pairs, percent, scratch)
+        if note is not None:
+            note.append((pairs.count(), found.count()))
+        links = found if links is None else links.unionByName(found)
+        checked = pairs if checked is None else checked.unionByName(pairs)
+        known = scratch.save(components(links, scratch), "known")
         if last:
             break
-    named_class = classes.select("h1", "h2", "rep")
+    named_class = classes.select("h1", "h2", F.col("rep").alias("component"))
     if known is not None:
-        named_class = named_class.join(known, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("component", "rep").alias("component"))
-    else:
-        named_class = named_class.withColumnRenamed("rep", "component")
+        named_class = named_class.withColumnRenamed("component", "rep").join(known, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("component", "rep").alias("component"))
     own = signed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("h1")).alias("h1"), "h2")
     out = own.join(named_class, ["h1", "h2"], "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
