@@ -82,10 +82,6 @@ class ChunkTokenizer:
 
     def learn(self, chunks: set[bytes]) -> None:
         """Put chunks that are not known into the caches."""
-        if len(self.known) > CACHED_CHUNKS:
-            self.known.clear()
-        if len(self.parts) > CACHED_CHUNKS:
-            self.parts = {"": b""}
         simple, other, letters, marks = [], [], set(), set()
         match = self.SIMPLE.fullmatch
         for c in chunks:
@@ -111,11 +107,13 @@ class ChunkTokenizer:
         out: list[bytes] = []
         for at in range(0, len(split), 200):  # some texts at a time, so that new words are encoded together
             some = split[at : at + 200]
-            distinct = set(chain.from_iterable(some))
-            fresh = distinct.difference(self.known)
+            if len(self.known) > CACHED_CHUNKS:
+                self.known.clear()
+            if len(self.parts) > CACHED_CHUNKS:
+                self.parts = {"": b""}
+            fresh = set(chain.from_iterable(some)).difference(self.known)
             if fresh:
                 self.learn(fresh)
-                self.learn(distinct.difference(self.known))  # none, but where the cache was just emptied
             look = self.known.__getitem__
             out.extend(b"".join(map(look, chunks)) for chunks in some)
         return out
