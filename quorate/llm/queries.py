@@ -21,6 +21,13 @@ def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_features(media.store_texts(runtime.load(spark, sf_dir, "documents")))
 
 
+def op9_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each document and benchmark item found in it: the nearest passage."""
+    from quorate.llm import decontamination
+
+    return decontamination.matches(runtime.load(spark, sf_dir, "documents"), runtime.load(spark, sf_dir, "benchmark"))
+
+
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quorate.llm import packing
 
@@ -41,7 +48,7 @@ def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op10_best_fit_packing]
+    own = [op1_language_id, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
