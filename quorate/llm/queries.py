@@ -15,6 +15,12 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(runtime.load(spark, sf_dir, "documents"))
 
 
+def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quorate.llm import pii
+
+    return pii.find(runtime.load(spark, sf_dir, "documents"))
+
+
 def op5_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quorate.llm import media
 
@@ -48,7 +54,7 @@ def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
+    own = [op1_language_id, op2_pii, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
