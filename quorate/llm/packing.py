@@ -32,7 +32,7 @@ CAPACITY = 2048
 QUANTUM = 16
 DEPTH = 4
 END_ID = 0
-CACHED_CHUNKS = 500_000
+CACHED_CHUNKS = 800_000
 
 _tokenizers: dict[str | None, ChunkTokenizer] = {}
 
