@@ -21,6 +21,12 @@ def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(runtime.load(spark, sf_dir, "documents"))
 
 
+def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quorate.llm import html_text
+
+    return html_text.extract(runtime.load(spark, sf_dir, "pages"))
+
+
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One row for each document and distinct candidate; the candidate itself appears as a digest."""
     from quorate.llm import secret_scan
@@ -61,7 +67,7 @@ def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op2_pii, op4_secret_scan, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
+    own = [op1_language_id, op2_pii, op3_html_extraction, op4_secret_scan, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
