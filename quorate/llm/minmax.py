@@ -6,10 +6,9 @@ confirmed on the full shingle sets. The number of values in a band is the larges
 threshold misses all bands with a probability of at most ``MISS``.
 
 Documents with equal sets become one class before anything is compared. A document of which too few shingles occur in
-any other candidate is set aside: it cannot link. In each bucket only pairs with one pivot are checked at first; after
-that, members that the found links already join need no more checks, and only members of different components in a
-common bucket remain. They are checked against new pivots while these pairs are many, and then all that the counts of
-shared shingles leave possible, so no link is lost and no group is expanded into all its pairs while it holds together.
+any other candidate is set aside: it cannot link. In each bucket only pairs with one pivot are checked, the document
+that shares most of its shingles. Components that these links leave apart are then searched for links between them with
+an exact prefix filter over all candidates, so no link is lost and no group is expanded into all its pairs.
 
 Documents without words (null text too) have no shingles and no links. Rows with a null doc_id are linked with nothing
 and have a null component. Rows that repeat a doc_id are grouped by their own texts, row by row. Empty tables give empty results. Ties need no rule, as a component is named by its least doc_id.
@@ -32,8 +31,6 @@ from quorate.operators.components import components
 PERMUTATIONS = 64
 MISS = 1e-6
 BROADCAST_IDS = 1_000_000
-PAIRS_A_MEMBER = 4
-PIVOT_ROUNDS = 2
 
 _draw = np.random.default_rng(20240229)
 _MULTIPLY = _draw.integers(1, 1 << 63, PERMUTATIONS, np.uint64) | np.uint64(1)
@@ -119,20 +116,42 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
-def _candidates(docs: DataFrame, members: DataFrame, shingle: int, percent: int, scratch: runtime.Scratch) -> tuple[DataFrame, DataFrame]:
-    """The members that can link with anything, with ``c``, and the full sets of all members.
+def _able(docs: DataFrame, met: DataFrame, shingle: int, percent: int, scratch: runtime.Scratch) -> tuple[DataFrame, DataFrame]:
+    """The documents of ``met`` that can link with anything, with ``c``, and the full sets of all of them.
 
     ``c`` counts a document's shingles that some other member has too. No intersection is larger, so a document with
     c < percent of n has no link, and neither has a pair whose least c is too small for the two sizes.
     """
-    ids = scratch.save(members.select(F.col("rep").alias("doc_id")).distinct(), "ids")
+    members = scratch.save(met.groupBy("rep").agg(F.first("n").alias("n")), "ids")
+    ids = members.select(F.col("rep").alias("doc_id"))
     wanted = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids  # 8 bytes each; beyond that both sides are shuffled
     texts = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").join(wanted, "doc_id", "left_semi")
     sets = scratch.save(shingle_sets(texts, shingle), "sets")
     lone = sets.select("doc_id", F.explode("shingles").alias("s")).groupBy("s").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("top")).where("rep = top")
     own = lone.groupBy("rep").agg(F.count("*").alias("lone"))
     able = members.join(own, "rep", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0))).where(100 * F.col("c") >= percent * F.col("n"))
-    return able.select("key", "rep", "n", "c"), sets
+    return scratch.save(able.select("rep", "n", "c"), "able"), sets
+
+
+def _prefix_pairs(able: DataFrame, sets: DataFrame, known: DataFrame, percent: int) -> DataFrame:
+    """Every pair (a, b) of different components that can link: an exact prefix filter on shingles.
+
+    Shingles are ordered from rare to frequent. Two sets that share i shingles also share one among the first
+    size - i + 1 of each; i follows from the two sizes. Frequent shingles come last, so the body that a group of near
+    copies has in common makes no candidates between documents that lack too much of it.
+    """
+    own = able.join(known, F.col("rep") == F.col("node"), "left").select("rep", "n", F.coalesce("component", "rep").alias("component"))
+    tokens = sets.join(own.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").select(F.col("doc_id").alias("rep"), F.explode("shingles").alias("s"))
+    common = tokens.groupBy("s").agg(F.count("*").alias("df")).where("df > 1")
+    lists = tokens.join(common, "s").groupBy("rep").agg(F.sort_array(F.collect_list(F.struct("df", "s"))).alias("l"))
+    most = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
+    lone = F.col("n") - F.size("l")
+    first = lists.join(own, "rep").where(lone < most).select("rep", "n", "component", lone.alias("lone"), F.posexplode(F.slice("l", F.lit(1), (most - lone).cast("int"))).alias("p", "e"))
+    rows = first.select("rep", "n", "component", F.col("e.s").alias("s"), (F.col("p") + F.col("lone")).alias("at"))
+    other = rows.selectExpr("rep other", "n other_n", "component other_component", "s", "at other_at")
+    least = F.ceil((percent * (F.col("n") + F.col("other_n"))) / (100 + percent))
+    fits = (F.col("component") < F.col("other_component")) & (F.col("at") <= F.col("n") - least) & (F.col("other_at") <= F.col("other_n") - least)
+    return rows.join(other, "s").where(fits).select(F.col("rep").alias("a"), F.col("other").alias("b"))
 
 
 def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | None = None) -> DataFrame:
@@ -146,54 +165,25 @@ def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | No
     named = signed.where("doc_id is not null and n_shingles > 0")
     classes = scratch.save(named.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands")), "classes")
     spread = classes.select(F.explode("bands").alias("key"), "rep", "n")
-
-    def meeting(rows: DataFrame) -> DataFrame:
-        return rows.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high").select("key")
-
-    met = scratch.save(spread.join(meeting(spread), "key").select("key", "rep", "n"), "met")
-    able, sets = _candidates(docs, met, shingle, percent, scratch)
-    able = scratch.save(able, "able")
-    members = able.join(meeting(able), "key").select("key", "rep", "n", "c")
-
-    most = F.least("c", "other_c")  # no pair shares more
-    possible = 100 * most >= percent * (F.col("n") + F.col("other_n") - most)
-    links = checked = known = None
-    for turn in range(PIVOT_ROUNDS + 1):
-        if known is None:
-            at = members.withColumn("component", F.col("rep"))
-        else:
-            at = members.join(known, F.col("rep") == F.col("node"), "left").select("key", "rep", "n", "c", F.coalesce("component", "rep").alias("component"))
-        apart = at.groupBy("key").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1").select("key")
-        now = scratch.save(at.join(apart, "key").select("key", "rep", "n", "c", "component"), "open")
-        parts = now.groupBy("key", "component").agg(F.count("*").alias("k"))
-        per_key = parts.groupBy("key").agg(F.sum("k").alias("k"), F.sum(F.col("k") * F.col("k")).alias("kk"))
-        size = per_key.agg((F.sum(F.col("k") * F.col("k") - F.col("kk")) / 2).alias("pairs"), F.sum("k").alias("rows")).first()
-        if not size["pairs"]:
-            break
-        last = turn == PIVOT_ROUNDS or size["pairs"] <= PAIRS_A_MEMBER * size["rows"]
-        others = now.selectExpr("key", "rep other", "n other_n", "c other_c", "component other_component")
-        if last:
-            split = F.col("component") < F.col("other_component")
-        else:  # one pivot in each bucket: first the document that shares most of its shingles, then others by chance
-            rank = -F.col("other_c") / F.col("other_n") if turn == 0 else F.xxhash64(F.lit(turn), "other")
-            pick = F.min(F.struct(rank.alias("r"), "other", "other_n", "other_c", "other_component")).alias("p")
-            others = others.groupBy("key").agg(pick).select("key", "p.other", "p.other_n", "p.other_c", "p.other_component")
-            split = F.col("component") != F.col("other_component")
-        pairs = _ordered(now.join(others, "key").where(split & possible).select(F.col("rep").alias("a"), F.col("other").alias("b")))
-        if checked is not None:
-            pairs = pairs.join(checked, ["a", "b"], "left_anti")
-        pairs = scratch.save(pairs, "pairs")
-        found = _confirmed(sets, pairs, percent, scratch)
-        if note is not None:
-            note.append((pairs.count(), found.count()))
-        links = found if links is None else links.unionByName(found)
-        checked = pairs if checked is None else checked.unionByName(pairs)
-        known = scratch.save(components(links, scratch), "known")
-        if last:
-            break
-    named_class = classes.select("h1", "h2", F.col("rep").alias("component"))
-    if known is not None:
-        named_class = named_class.withColumnRenamed("component", "rep").join(known, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("component", "rep").alias("component"))
+    meeting = spread.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high").select("key")
+    met = scratch.save(spread.join(meeting, "key").select("key", "rep", "n"), "met")
+    able, sets = _able(docs, met, shingle, percent, scratch)
+
+    members = met.select("key", "rep").join(able, "rep").select("key", "rep", "n", "c")
+    rank = -F.col("c") / F.col("n")  # the pivot of a bucket is the document that shares most of its shingles
+    pivots = members.groupBy("key").agg(F.min(F.struct(rank.alias("r"), "rep", "n", "c")).alias("p")).select("key", F.col("p.rep").alias("other"), F.col("p.n").alias("other_n"), F.col("p.c").alias("other_c"))
+    most = F.least("c", "other_c")
+    possible = (F.col("rep") != F.col("other")) & (100 * most >= percent * (F.col("n") + F.col("other_n") - most))
+    pairs = scratch.save(_ordered(members.join(pivots, "key").where(possible).select(F.col("rep").alias("a"), F.col("other").alias("b"))), "pairs")
+    links = _confirmed(sets, pairs, percent, scratch)
+    known = scratch.save(components(links, scratch), "known")
+    rest = scratch.save(_ordered(_prefix_pairs(able, sets, known, percent)).join(pairs, ["a", "b"], "left_anti"), "rest")
+    more = _confirmed(sets, rest, percent, scratch)
+    if note is not None:
+        note.extend([(pairs.count(), links.count()), (rest.count(), more.count())])
+    known = scratch.save(components(links.unionByName(more), scratch), "known")
+
+    named_class = classes.select("h1", "h2", "rep").join(known, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("component", "rep").alias("component"))
     own = signed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("h1")).alias("h1"), "h2")
     out = own.join(named_class, ["h1", "h2"], "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
