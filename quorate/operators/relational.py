@@ -120,11 +120,11 @@ def _ranking(spark, d):
     return n.select("site", "n", F.rank().over(by).alias("rk"), F.dense_rank().over(by).alias("dr"), F.ntile(2).over(tie).alias("nt"), F.lag("n").over(tie).alias("prev"), F.first("site").over(tie).alias("top"))
 
 
-@_query("rel_frames", "with q as (select user_id, cast(ts as date) dt, count(*) n from events group by 1, 2) select user_id, dt, n, (sum(n) over (partition by user_id order by dt range between interval 6 days preceding and current row))::bigint week from q")
+@_query("rel_frames", "with q as (select user_id, cast(ts as date) dt, count(*) n from events group by 1, 2) select user_id, dt, n, (sum(n) over (partition by user_id order by dt range between interval 6 days preceding and current row))::bigint last7 from q")
 def _frames(spark, d):
     q = load(spark, d, "events").groupBy("user_id", F.col("ts").cast("date").alias("dt")).agg(F.count("*").alias("n"))
     frame = Window.partitionBy("user_id").orderBy(F.datediff("dt", F.lit("2000-01-01"))).rangeBetween(-6, 0)
-    return q.withColumn("week", F.sum("n").over(frame))
+    return q.withColumn("last7", F.sum("n").over(frame))
 
 
 @_query("rel_intersect", "select c_custkey k from customer intersect select o_custkey from orders")
