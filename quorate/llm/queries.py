@@ -60,6 +60,12 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scores(docs, toxicity.train(docs, runtime.load(spark, sf_dir, "labels")))
 
 
+def op7_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from quorate.llm import suffix_dedup
+
+    return suffix_dedup.remove_repeats(runtime.load(spark, sf_dir, "documents"))
+
+
 def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from quorate.llm import minmax
 
@@ -67,7 +73,7 @@ def op8_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_language_id, op2_pii, op3_html_extraction, op4_secret_scan, op5_media_columns, op6_toxicity, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
+    own = [op1_language_id, op2_pii, op3_html_extraction, op4_secret_scan, op5_media_columns, op6_toxicity, op7_suffix_array_dedup, op8_minhash_near_dedup, op9_benchmark_decontamination, op10_best_fit_packing]
     return {f.__name__: f for f in own}
 
 
