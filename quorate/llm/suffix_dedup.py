@@ -116,8 +116,11 @@ def _anchors(buckets: int):
             count = np.diff(np.append(starts, len(k)))
             shared = np.minimum.reduceat(d, starts) != np.maximum.reduceat(d, starts)
             known = np.sort(order[np.repeat(shared, count)])  # shared within the batch: flagged here
-            sent = order[starts]
-            size = np.minimum(count, 65535).astype(np.uint16)
+            first = np.zeros(len(order), bool)
+            first[starts] = True
+            in_shared = np.repeat(shared, count)
+            sent = order[first | ~in_shared]  # a key twice in one document only: both places go out
+            size = np.minimum(np.where(in_shared, np.repeat(count, count), 1)[first | ~in_shared], 65535).astype(np.uint16)
             bucket = (keys[sent] >> np.uint64(40)).astype(np.int64) % buckets
             rows: list[tuple] = []
 
@@ -126,7 +129,7 @@ def _anchors(buckets: int):
                 own, n = np.unique(by_doc, return_counts=True)
                 rows.append((b, ids[own].tobytes(), fps[own].tobytes(), n.astype(np.uint32).tobytes(), b"" if with_keys is None else with_keys[0].tobytes(), ordinal[some].astype(np.uint32).tobytes(), b"" if with_keys is None else with_keys[1].tobytes()))
 
-            by = np.lexsort((sent, bucket))
+            by = np.lexsort((sent, bucket))  # within a bucket by document, then by place
             edges = np.searchsorted(bucket[by], np.arange(buckets + 1))
             for b in range(buckets):
                 part = by[edges[b] : edges[b + 1]]
@@ -166,8 +169,10 @@ def _flagged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             k = keys[order]
             starts = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
             many = np.diff(np.append(starts, len(k)))
+            d = doc[sent[order]]
+            shared = np.minimum.reduceat(d, starts) != np.maximum.reduceat(d, starts)
             hot = k[starts][np.add.reduceat(size[order], starts) > HOT]
-            out = np.concatenate([out, sent[order[np.repeat(many > 1, many)]]])
+            out = np.concatenate([out, sent[order[np.repeat(shared, many)]]])
         out = out[np.argsort(doc[out], kind="stable")]
         own, first = np.unique(doc[out], return_index=True)
         lists = [x.tobytes() for x in np.split(ords[out], first[1:])] if len(own) else []
