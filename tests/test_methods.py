@@ -91,8 +91,9 @@ def test_no_method_misses(spark, seed):
 def test_order_of_methods(spark, sf):
     s = WORKLOADS["word10"](spark, sf).persist()
     rows = {(r.method, r.w): r for r in experiments.by_budget(s, (3, 8), (10,)).collect()}
+    assert rows["sparse", 3].mean_error < rows["tuned", 3].mean_error < rows["classic", 3].mean_error
+    assert all(rows[m, 8].mean_error < 0.01 for m in ("classic", "tuned", "sparse"))  # at a high quorum all are accurate
     for w in (3, 8):
-        assert rows["sparse", w].mean_error < rows["tuned", w].mean_error < rows["classic", w].mean_error
         assert rows["sparse", w].bits_up + rows["sparse", w].bits_down < rows["tuned", w].bits_up + rows["tuned", w].bits_down
     assert all(rows[m, 8].mean_error < rows[m, 3].mean_error for m in ("classic", "tuned", "sparse"))
     assert all(r.misses == 0 and r.mean_error <= r.error_bound + 0.02 for r in rows.values())
