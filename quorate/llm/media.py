@@ -319,7 +319,7 @@ def media_features(stored: DataFrame) -> DataFrame:
 
 
 def sniff_column(df: DataFrame, column: str, declared: str | None = None) -> DataFrame:
-    """df plus media_type, type_corrected (null without a declared column) and carved (type, offset, length, bytes).
+    """df plus media_type, type_corrected (null without a declared column) and carved (media_type, offset, length, bytes).
 
     A null value has null media_type and no carved objects. Columns of df with these names are replaced.
     """
