@@ -293,12 +293,10 @@ REMOVED = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256
 
 def covered(n: int, starts: list[int], masks: list[int]) -> np.ndarray:
     """Which of n bytes lie in a removed window."""
-    edge = np.zeros(n + 1, np.int32)
     s, m = np.array(starts, np.int64), np.array(masks, np.int64)
-    for bit in range(REACH + 1):
-        at = s[(m >> bit) & 1 == 1] + bit
-        np.add.at(edge, at, 1)
-        np.add.at(edge, at + SPAN, -1)
+    which, bit = np.nonzero((m[:, None] >> np.arange(REACH + 1)) & 1)
+    at = s[which] + bit
+    edge = np.bincount(at, minlength=n + 1) - np.bincount(at + SPAN, minlength=n + 1)
     return np.cumsum(edge[:-1]) > 0
 
 
