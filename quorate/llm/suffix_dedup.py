@@ -142,11 +142,19 @@ def _anchors(buckets: int):
     return run
 
 
-FLAGS = "doc_id long, fp long, ords binary, hot long"
+FLAGS = "home int, docs binary, fps binary, counts binary, ords binary, hot long"
 
 
-def _flagged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(doc_id, fp, ords) of units whose key several documents have; rows with ``hot`` name a key of too many."""
+def _flagged(homes: int):
+    """Units whose key several documents have, packed by the home of their document; rows with ``hot`` name a key of too many."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        return _flagged_rows(batches, homes)
+
+    return run
+
+
+def _flagged_rows(batches: Iterator[pa.RecordBatch], homes: int) -> Iterator[pa.RecordBatch]:
     by_bucket: dict[int, list[dict]] = {}
     for batch in batches:
         for row in batch.to_pylist():
@@ -174,12 +182,38 @@ def _flagged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             hot = k[starts][np.add.reduceat(size[order], starts) > HOT]
             out = np.concatenate([out, sent[order[np.repeat(shared, many)]]])
         out = out[np.argsort(doc[out], kind="stable")]
-        own, first = np.unique(doc[out], return_index=True)
-        lists = [x.tobytes() for x in np.split(ords[out], first[1:])] if len(own) else []
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([*ids[own].tolist(), *[None] * len(hot)], pa.int64()), pa.array([*fps[own].tolist(), *[None] * len(hot)], pa.int64()), pa.array([*lists, *[None] * len(hot)], pa.binary()), pa.array([*[None] * len(own), *hot.view(np.int64).tolist()], pa.int64())],
-            names=["doc_id", "fp", "ords", "hot"],
-        )
+        own, n = np.unique(doc[out], return_counts=True)
+        home = (mixed(ids[own].view(np.uint64) * np.uint64(_BASE) + fps[own]) % np.uint64(homes)).astype(np.int64)
+        placed = ords[out][np.argsort(np.repeat(home, n), kind="stable")]
+        order = np.argsort(home, kind="stable")
+        own, n, home = own[order], n[order], home[order]
+        ends = np.concatenate(([0], np.cumsum(n)))
+        packed: list[tuple] = [(None, None, None, None, None, h) for h in hot.view(np.int64).tolist()]
+        first = np.flatnonzero(np.concatenate(([True], home[1:] != home[:-1]))) if len(home) else home
+        for i, j in zip(first, np.append(first[1:], len(home))):
+            packed.append((int(home[i]), ids[own[i:j]].tobytes(), fps[own[i:j]].tobytes(), n[i:j].astype(np.uint32).tobytes(), placed[ends[i] : ends[j]].tobytes(), None))
+        kinds = (pa.int32(), *[pa.binary()] * 4, pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*packed) if packed else [[]] * 6, kinds)], names=["home", "docs", "fps", "counts", "ords", "hot"])
+
+
+def _gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(doc_id, fp, ords): all flagged units of each document, from whole homes."""
+    rows = [row for batch in batches for row in zip(*(batch.column(i).to_pylist() for i in range(4)))]
+    if not rows:
+        return
+    ids, fps, counts, ords = (np.frombuffer(b"".join(r[i] for r in rows), kind) for i, kind in enumerate((np.int64, np.uint32, np.uint32, np.uint32)))
+    rows.clear()
+    order = np.lexsort((fps, ids))
+    begin = np.cumsum(counts, dtype=np.int64) - counts
+    ids, fps, counts, begin = ids[order], fps[order], counts[order].astype(np.int64), begin[order]
+    ends = np.cumsum(counts)
+    ords = ords[np.repeat(begin - (ends - counts), counts) + np.arange(ends[-1])]
+    first = np.flatnonzero(np.concatenate(([True], (ids[1:] != ids[:-1]) | (fps[1:] != fps[:-1]))))
+    edges = np.append((ends - counts)[first], ends[-1])
+    for i in range(0, len(first), 2_000):
+        some = first[i : i + 2_000]
+        lists = [ords[a:b].tobytes() for a, b in zip(edges[i : i + len(some)], edges[i + 1 : i + len(some) + 1])]
+        yield pa.RecordBatch.from_arrays([pa.array(ids[some]), pa.array(fps[some].astype(np.int64)), pa.array(lists, pa.binary())], names=["doc_id", "fp", "ords"])
 
 
 CONTEXTS = "key long, rel int, body binary, doc_id long, fp long, start int, mask int"
@@ -193,12 +227,12 @@ def _contexts(hot: frozenset[int]):
         for batch in batches:
             cols: list[list] = [[] for _ in range(7)]
             seen: dict[tuple, list] = {}
-            for doc, fp, text, lists in zip(*(batch.column(i).to_pylist() for i in range(4))):
+            for doc, fp, text, ords in zip(*(batch.column(i).to_pylist() for i in range(4))):
                 raw = text.encode("utf-8")
                 keys, anchor, first, last = units(raw)
                 if not len(keys):
                     continue
-                at = np.unique(np.concatenate([np.frombuffer(x, np.uint32) for x in lists]))
+                at = np.unique(np.frombuffer(ords, np.uint32))
                 at = at[at < len(keys)]
                 for key, a, s, e in zip(keys[at].view(np.int64).tolist(), anchor[at].tolist(), first[at].tolist(), last[at].tolist()):
                     if key in hot:
@@ -329,7 +363,7 @@ def repeated_passages(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]
     whole = _identity(docs)
     long = whole.where(F.col("doc_id").isNotNull() & (F.octet_length("text") >= SPAN))
     packed = long.select("doc_id", "text").mapInArrow(_anchors(parts), PACKED)
-    flags = scratch.save(packed.repartition(parts, "bucket").mapInArrow(_flagged, FLAGS), "flags")
+    flags = scratch.save(packed.repartition(parts, "bucket").mapInArrow(_flagged(parts), FLAGS), "flags")
     few = flags.where("hot is not null").select("hot").distinct().limit(MAX_HOT_KEYS + 1).collect()
     if len(few) > MAX_HOT_KEYS:  # each stands for more than HOT units, so this is beyond 2e11 units
         raise ValueError("too many hot keys: raise suffix_dedup.HOT")
@@ -339,9 +373,9 @@ def repeated_passages(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]
     firsts = names.groupBy("h").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("h", "low")
     copies = names.join(firsts, "h").where("doc_id > low").select("doc_id", "fp").distinct()
 
-    lists = flags.where("hot is null").groupBy("doc_id", "fp").agg(F.collect_list("ords").alias("lists"))
-    wanted = lists.join(copies, ["doc_id", "fp"], "left_anti")
-    texts = whole.join(wanted, ["doc_id", "fp"]).select("doc_id", "fp", "text", "lists")
+    homes = flags.where("hot is null").select("docs", "fps", "counts", "ords", "home").repartition(parts, "home")
+    wanted = homes.mapInArrow(_gathered, "doc_id long, fp long, ords binary").join(copies, ["doc_id", "fp"], "left_anti")
+    texts = whole.join(wanted, ["doc_id", "fp"]).select("doc_id", "fp", "text", "ords")
     contexts = texts.mapInArrow(_contexts(hot), CONTEXTS)
     known = contexts
     if hot:
