@@ -25,7 +25,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from quorate import runtime
-from quorate.llm.shingles import mixed, shingle_set
+from quorate.llm.shingles import forget_words, mixed, shingle_set
+from quorate.llm.worker_cache import claim
 from quorate.operators.components import components
 
 PERMUTATIONS = 64
@@ -77,6 +78,7 @@ def signatures(docs: DataFrame, shingle: int, threshold: float) -> DataFrame:
     rows = band_rows(threshold)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("shingles", forget_words)
         none = np.empty(0, np.uint64)
         for batch in batches:
             size, names, keys = [], [], []
@@ -95,6 +97,7 @@ def shingle_sets(docs: DataFrame, shingle: int) -> DataFrame:
     """(doc_id, shingles) for (doc_id, text) rows."""
 
     def collect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("shingles", forget_words)
         for batch in batches:
             own = [shingle_set(t, shingle) for t in batch.column(1).cast(pa.binary()).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), _lists(own)], names=["doc_id", "shingles"])

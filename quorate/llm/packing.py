@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from quorate import runtime
+from quorate.llm.worker_cache import claim
 
 CAPACITY = 2048
 QUANTUM = 16
@@ -135,6 +136,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, w
     end = np.array([END_ID], "<u4").tobytes()
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("packing", _tokenizers.clear)
         tool = tokenizer(path)
         for batch in batches:
             own, part, start, length, crc, kept = [], [], [], [], [], []

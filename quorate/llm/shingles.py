@@ -19,6 +19,10 @@ def mixed(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(27))
 
 
+def forget_words() -> None:
+    _words.clear()
+
+
 def word_hashes(text: bytes | None) -> np.ndarray:
     words = text.translate(LOWER).split() if text else []
     try:

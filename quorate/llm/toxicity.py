@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from quorate import runtime
+from quorate.llm.worker_cache import claim
 
 SAMPLE_TOXIC = 2_500
 SAMPLE_ORDINARY = 5_000
@@ -183,6 +184,7 @@ def scores(docs: DataFrame, model: Model) -> DataFrame:
     runtime.bounded_batches(spark)
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("toxicity")
         for batch in batches:
             said = [model.score(t) for t in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays(
@@ -201,6 +203,7 @@ def keep_ordinary(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -
     at = docs.columns.index("text")
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("toxicity")
         for batch in batches:
             yield batch.filter(pa.array([model.score(t) < threshold for t in batch.column(at).to_pylist()], pa.bool_()))
 
