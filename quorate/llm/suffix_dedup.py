@@ -364,6 +364,7 @@ def repeated_passages(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]
     long = whole.where(F.col("doc_id").isNotNull() & (F.octet_length("text") >= SPAN))
     packed = long.select("doc_id", "text").mapInArrow(_anchors(parts), PACKED)
     flags = scratch.save(packed.repartition(parts, "bucket").mapInArrow(_flagged(parts), FLAGS), "flags")
+    spark.sparkContext._jvm.System.gc()  # Spark deletes a finished query's shuffle files when the driver collects it
     few = flags.where("hot is not null").select("hot").distinct().limit(MAX_HOT_KEYS + 1).collect()
     if len(few) > MAX_HOT_KEYS:  # each stands for more than HOT units, so this is beyond 2e11 units
         raise ValueError("too many hot keys: raise suffix_dedup.HOT")
