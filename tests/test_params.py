@@ -44,7 +44,10 @@ def test_one_hash_is_best_under_compression():
     for alpha in (2, 3, 8, 33):
         errors = [P.sparse_from_budget(10.0, 1.0, alpha, k)[2] for k in range(1, 9)]
         assert errors[0] == min(errors)
-        assert P.gamma(0.999999, alpha) == pytest.approx(-1, abs=0.2)
+        gap = 1e-6  # near p = 1 the exponent is (ln alpha - L) / (L + 1) with L = -ln(1 - p): it nears -1 only as 1 / L
+        far = -math.log(gap)
+        assert P.gamma(1 - gap, alpha) == pytest.approx((math.log(alpha) - far) / (far + 1), rel=1e-3)
+        assert P.gamma(1 - 1e-12, alpha) < P.gamma(1 - gap, alpha) < 0
     assert P.error_floor(10, 1) == pytest.approx(0.000977, abs=1e-6)
 
 
@@ -84,7 +87,9 @@ def test_planner_prices_raw_exchange_too():
     by = {p.method: p for p in priced}
     assert by["tuned"].bits == pytest.approx(583.9e6, rel=0.01)
     assert priced[0].method == "sparse"
-    assert by["tuned"].note
+    assert by["exact"].bits == 64 * 500_000 * 10 * 2 > by["tuned"].bits and not by["tuned"].note
+    half = {p.method: p for p in choose([500_000] * 10, 3, error=0.03, quorum_share=0.5)}
+    assert half["exact"].bits == 480e6 < half["tuned"].bits and half["tuned"].note
     assert choose([100] * 10, 1, error=0.03)[0].method == "identity"
     assert "sparse" in explain(priced)
     assert all(p.method != "tuned" for p in choose([10**12] * 1000, 500, error=0.01))
