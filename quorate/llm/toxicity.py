@@ -1,9 +1,11 @@
 """Toxicity by compression distance.
 
 Two zstandard dictionaries are made from labelled text: one of words that mark toxic documents, one of frequent
-ordinary words. Toxic words are found by coverage: character n-grams far more frequent in toxic than in ordinary
+ordinary words. Toxic words are found by coverage: character n-grams surely more frequent in toxic than in ordinary
 documents are picked greedily until no further one explains a hundredth of the toxic sample; every word of a toxic
-document that holds a marking n-gram goes into the toxic dictionary.
+document that holds a marking n-gram goes into the toxic dictionary. Surely means that the lower confidence bound of
+the smoothed log ratio of the two shares passes ``LIFT``: a bare ratio would drop the marks of a language by the luck
+of the sample, since shares are pooled over all languages.
 
 A window is one word inside a fixed carrier that both dictionaries know, so that frame overhead cancels and short
 words are compared beyond the shortest gain zstandard codes. A window's evidence is its compressed length with the
@@ -38,6 +40,8 @@ LEVEL = 12
 THRESHOLD = 0.3
 CARRIER = b"#carrier text 0123456789;"
 GRAMS = (4, 5, 6)
+LIFT = 4.0
+DEVIATIONS = 2.0
 CACHED_WORDS = 500_000
 
 _WORD = re.compile(r"\w+")
@@ -52,7 +56,12 @@ def _grams(word: str) -> set[str]:
     return {w[i : i + k] for k in GRAMS for i in range(len(w) - k + 1)}
 
 
-def marking_words(toxic: list[set[str]], ordinary: list[set[str]], share: float = 0.01, ratio: float = 50.0) -> list[str]:
+def log_lift(c: int, n: int, o: int, m: int) -> float:
+    """Lower bound of log((c / n) / (o / m)), smoothed by half a document, DEVIATIONS standard errors down."""
+    return float(np.log((c + 0.5) / (n + 1)) - np.log((o + 0.5) / (m + 1)) - DEVIATIONS * np.sqrt(1 / (c + 0.5) + 1 / (o + 0.5)))
+
+
+def marking_words(toxic: list[set[str]], ordinary: list[set[str]], share: float = 0.01, lift: float = LIFT) -> list[str]:
     """Words of toxic documents that hold an n-gram marking them, by falling document count; see the module text."""
     in_toxic, in_ordinary = Counter(w for d in toxic for w in d), Counter(w for d in ordinary for w in d)
     n, m = max(1, len(toxic)), max(1, len(ordinary))
@@ -62,7 +71,7 @@ def marking_words(toxic: list[set[str]], ordinary: list[set[str]], share: float
         for w, c in tally.items():
             for g in _grams(w):
                 out[g] += c
-    marks = {g for g, c in seen_t.items() if c >= share * n and seen_o.get(g, 0) / m <= c / n / ratio}
+    marks = {g for g, c in seen_t.items() if c >= share * n and log_lift(c, n, seen_o.get(g, 0), m) > np.log(lift)}
     of_word = {w: _grams(w) & marks for w in in_toxic}
     left = [set().union(*(of_word[w] for w in d)) for d in toxic]
     chosen: set[str] = set()

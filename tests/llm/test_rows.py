@@ -163,6 +163,16 @@ def test_toxicity_held_out(spark, edges):
     assert toxicity.scores(edges, none).agg(F.max("score")).first()[0] == 0.0
 
 
+def test_toxicity_recall_by_language(spark):
+    sf = "/root/testdata/sf0.1"
+    docs, labels = load(spark, sf, "documents"), load(spark, sf, "labels")
+    rows = toxicity.scores(docs, toxicity.train(docs, labels)).join(labels, "doc_id").join(docs.select("doc_id", "lang"), "doc_id").where("held_out and toxic = 1").collect()
+    assert sum(r.predicted for r in rows) / len(rows) > 0.8
+    for lang in {r.lang for r in rows}:
+        own = [r.predicted for r in rows if r.lang == lang]
+        assert len(own) < 5 or sum(own) / len(own) > 0.6, lang
+
+
 def edit_distance(item, text):
     """Least edits between item and any passage of text."""
     row = list(range(len(item) + 1))
