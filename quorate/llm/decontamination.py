@@ -1,9 +1,11 @@
 """Benchmark decontamination by pigeonhole edit matching.
 
-A test item may occur in a document with up to k edits, k being a share of its length. Cut into k + 1 pieces, at
-least one piece of such an occurrence is unchanged. An Aho-Corasick automaton over the pieces of all items finds
-every exact piece hit in one pass over a document; each hit names a place where the item may begin, give or take k,
-and Myers' bit-parallel recurrence finds the least edit distance of the item to any passage there.
+A test item may occur in a document with up to k edits, k being a share of its length. Cut into p > k pieces, at
+least p - k pieces of such an occurrence are unchanged. An Aho-Corasick automaton over the pieces of all items finds
+every exact piece hit in one pass over a document; each hit names a place where the item may begin, give or take k.
+The places that unchanged pieces of one occurrence name differ by k at most, so only places with p - k different
+pieces that close together are looked at: there, Myers' bit-parallel recurrence finds the least edit distance of the
+item to any passage.
 
 Texts are compared lower-cased, with white space runs as one space. Items shorter than ``MIN_LENGTH`` characters
 after that are too common to convict a document and must match exactly, as whole words; items without a word
@@ -26,7 +28,7 @@ from quorate import runtime
 
 EDIT_SHARE = 0.1
 MIN_LENGTH = 40
-MIN_PIECE = 16
+PIECE = 8
 MAX_BENCHMARK_BYTES = 32 << 20
 
 _SPACE = re.compile(r"\s+")
@@ -54,16 +56,17 @@ def normal_with_map(text: str) -> tuple[str, list[int]]:
 
 
 def budget(length: int, share: float = EDIT_SHARE) -> int:
-    """Edits allowed for an item: a share of its length, but never so many that a piece gets shorter than MIN_PIECE."""
+    """Edits allowed for an item: a share of its length, but fewer than it has characters."""
     if length < MIN_LENGTH:
         return 0
-    return max(0, min(int(length * share), length // MIN_PIECE - 1))
+    return max(0, min(int(length * share), length - 1))
 
 
 def pieces(item: str, k: int) -> list[tuple[int, str]]:
-    """(start, piece) of k + 1 pieces of nearly equal length that cover the item."""
-    cuts = [len(item) * i // (k + 1) for i in range(k + 2)]
-    return [(a, item[a:b]) for a, b in zip(cuts, cuts[1:]) if b > a]
+    """(start, piece) of pieces of nearly equal length that cover the item: of PIECE characters, but k + 2 at least."""
+    p = min(len(item), max(k + 2, len(item) // PIECE)) if k else 1
+    cuts = [len(item) * i // p for i in range(p + 1)]
+    return [(a, item[a:b]) for a, b in zip(cuts, cuts[1:])]
 
 
 def masks(item: str) -> dict[str, int]:
@@ -108,7 +111,7 @@ class Matcher:
     """Finds items in documents."""
 
     def __init__(self, items: list[tuple[int, str]], share: float = EDIT_SHARE):
-        self.items: list[tuple[list[int], str, int, dict[str, int]]] = []
+        self.items: list[tuple[list[int], str, int, dict[str, int], int]] = []
         self.machine = ahocorasick.Automaton()
         by_text: dict[str, list[int]] = {}
         for item_id, text in items:
@@ -118,9 +121,10 @@ class Matcher:
         owners: dict[str, list[tuple[int, int]]] = {}
         for own, ids in sorted(by_text.items()):
             k = budget(len(own), share)
-            for start, piece in pieces(own, k):
+            cut = pieces(own, k)
+            for start, piece in cut:
                 owners.setdefault(piece, []).append((len(self.items), start))
-            self.items.append((sorted(ids), own, k, masks(own)))
+            self.items.append((sorted(ids), own, k, masks(own), len(cut) - k))
         for piece, where in owners.items():
             self.machine.add_word(piece, (len(piece), where))
         if owners:
@@ -131,17 +135,19 @@ class Matcher:
         if not text or not self.items:
             return []
         body = normal(text)
-        starts: dict[int, set[int]] = {}
+        starts: dict[int, list[tuple[int, int]]] = {}
         for end, (n, where) in self.machine.iter(body):
             for at, offset in where:
-                starts.setdefault(at, set()).add(end + 1 - n - offset)
+                starts.setdefault(at, []).append((end + 1 - n - offset, offset))
         if not starts:
             return []
         found = []
-        for at, begins in starts.items():
-            ids, item, k, peq = self.items[at]
+        for at, hits in starts.items():
+            ids, item, k, peq, need = self.items[at]
+            if len(hits) < need:
+                continue
             m, best = len(item), None
-            for low, high in _merged(sorted(begins), m, k):
+            for low, high in _merged(_agreed(sorted(hits), k, need), m, k):
                 low, high = max(0, low), min(len(body), high)
                 hit = self._nearest(body, low, high, item, k, peq, m)
                 if hit and (best is None or hit < best):
@@ -176,6 +182,28 @@ def _whole(body: str, a: int, b: int) -> bool:
     return not (a and body[a - 1].isalnum() and body[a].isalnum()) and not (b < len(body) and body[b].isalnum() and body[b - 1].isalnum())
 
 
+def _agreed(hits: list[tuple[int, int]], k: int, need: int) -> list[int]:
+    """The begins of those (begin, piece) hits that lie with ``need`` different pieces in a stretch of k, by place."""
+    if need <= 1:
+        return sorted({b for b, _ in hits})
+    out: set[int] = set()
+    inside: dict[int, int] = {}
+    first = done = 0
+    for i, (b, piece) in enumerate(hits):
+        inside[piece] = inside.get(piece, 0) + 1
+        while hits[first][0] < b - k:
+            old = hits[first][1]
+            inside[old] -= 1
+            if not inside[old]:
+                del inside[old]
+            first += 1
+        if len(inside) >= need:
+            done = max(done, first)
+            out.update(h[0] for h in hits[done : i + 1])
+            done = i + 1
+    return sorted(out)
+
+
 def _merged(begins: list[int], m: int, k: int) -> Iterator[tuple[int, int]]:
     """Windows around the places where an item may begin; those that touch are joined."""
     low = high = None

@@ -203,6 +203,33 @@ def test_decontamination(spark, edges):
     assert decontamination.matches(docs.limit(0), bench).count() == 0 and decontamination.matches(docs, bench.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("share", [0.1, 0.2])
+def test_decontamination_full_edit_budget(share):
+    import random
+
+    rng = random.Random(8)
+    letters = "abcdefghij klmnop"
+    draw = lambda n: "".join(rng.choice(letters.strip()) for _ in range(n)).replace("a", " ").strip().ljust(n, "x")
+    items = [(i, decontamination.normal(draw(n)).ljust(n, "y")) for i, n in enumerate((40, 44, 47, 81, 95, 233, 90))]
+    items.append((7, items[6][1][:40] * 3))  # pieces that repeat within an item
+    matcher = decontamination.Matcher(items, share)
+    at_bound = 0
+    for i, item in items:
+        k = int(len(item) * share)
+        for edits in (0, 1, k // 2, k - 1, k, k, k, k + 1, k + 4):
+            own = list(item)
+            for p in sorted(rng.sample(range(1, len(own) - 1), edits), reverse=True):
+                how = rng.choice("sid")
+                own[p : p + 1] = {"s": ["#"], "i": ["#", own[p]], "d": []}[how]
+            text = decontamination.normal(draw(60) + " " + "".join(own) + " " + draw(60))
+            want = {(j, d) for j, other in items if (d := edit_distance(other, text)) <= int(len(other) * share)}
+            got = matcher.find(text)
+            assert {g[:2] for g in got} == want
+            assert all(edit_distance(dict(items)[j], text[a:b]) == d for j, d, a, b in got)
+            at_bound += (i, k) in want
+    assert at_bound > len(items)
+
+
 def test_packing(spark, sf, edges):
     import numpy as np
     from quorate import _tokenizer_assets
