@@ -1,11 +1,12 @@
 """Secret scans with a random forest, in DataFrame functions alone.
 
 A text that may hold a secret (one regular expression, inside the scan's stage) is cut at every character that no
-secret contains. Cut pieces that are long enough and mixed enough become candidates, once for each distinct piece of a
-document, with the words around their first occurrence. Features are expressions: length, transitions between character
-classes, class shares, distinct characters, entropy, how much of the candidate common words cover, whether it looks
-like a path, and which neighbouring words announce a secret or something harmless. A random forest trained on labelled
-findings is compiled into conditional expressions, one for each tree; their mean is the score.
+secret contains. Cut pieces that are long enough, however long, and mixed enough become candidates, once for each
+distinct piece of a document, with the words around their first occurrence. Features are expressions: length,
+transitions between character classes, class shares, distinct characters, entropy, how much of the candidate common
+words cover, whether it looks like a path, and which neighbouring words announce a secret or something harmless. A
+random forest trained on labelled findings is compiled into conditional expressions, one for each tree; their mean is
+the score.
 
 Null texts have no candidates. A candidate that occurs several times in a document is one finding with its count;
 ``start`` is the first occurrence (code points from 0). Repeated documents report alike; rows with a null doc_id report
@@ -51,7 +52,7 @@ def candidates(docs: DataFrame) -> DataFrame:
         F.concat(none, none, "_q_parts").alias("before2"),
         F.concat(F.slice("_q_parts", 2, F.greatest(F.size("_q_parts"), F.lit(1))), none).alias("after"),
     )
-    likely = F.filter(around, lambda p: p["c"].rlike(rf"^.{{{LEAST},512}}$") & p["c"].rlike("[0-9]") & p["c"].rlike("[A-Za-z]"))
+    likely = F.filter(around, lambda p: (F.length(p["c"]) >= LEAST) & p["c"].rlike("[0-9]") & p["c"].rlike("[A-Za-z]"))
     hits = cut.select("doc_id", "_q_text", F.explode(F.array(likely)).alias("_q_hits")).where(F.size("_q_hits") > 0)
     names = F.transform("_q_hits", lambda p: p["c"])
     each = hits.select("doc_id", "_q_text", names.alias("_q_names"), "_q_hits", F.explode(F.array_distinct(names)).alias("candidate"))

@@ -275,3 +275,14 @@ def test_secrets(spark, edges):
     plan = secret_scan.findings(docs)._jdf.queryExecution().toString()
     assert not re.search("Python|ArrowEval|MapInArrow|MapInPandas|SerializeFromObject", plan)
     assert secret_scan.findings(docs.limit(0)).count() == 0
+
+
+def test_secrets_of_any_length(spark):
+    import random
+
+    rng = random.Random(2)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
+    keys = {n: "".join(rng.choice(letters) for _ in range(n - 1)) + "=" for n in (64, 512, 513, 1600, 20_000)}
+    docs = spark.createDataFrame([(n, f"private_key = {k} end") for n, k in keys.items()], "doc_id bigint, text string")
+    got = secret_scan.scan(docs).where("is_secret").collect()
+    assert {r.doc_id: r.candidate for r in got} == keys
