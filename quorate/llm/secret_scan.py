@@ -2,11 +2,11 @@
 
 A text that may hold a secret (one regular expression, inside the scan's stage) is cut at every character that no
 secret contains. Cut pieces that are long enough, however long, and mixed enough become candidates, once for each
-distinct piece of a document, with the words around their first occurrence. Features are expressions: length,
+distinct piece of a document, with the words around each of their occurrences. Features are expressions: length,
 transitions between character classes, class shares, distinct characters, entropy, how much of the candidate common
 words cover, whether it looks like a path, and which neighbouring words announce a secret or something harmless. A
 random forest trained on labelled findings is compiled into conditional expressions, one for each tree; their mean is
-the score.
+the score of a candidate in one place, and the greatest over its places is its score.
 
 Null texts have no candidates. A candidate that occurs several times in a document is one finding with its count;
 ``start`` is the first occurrence (code points from 0). Repeated documents report alike; rows with a null doc_id report
@@ -41,7 +41,10 @@ def _words_like(column: Column, words: tuple[str, ...]) -> Column:
 
 
 def candidates(docs: DataFrame) -> DataFrame:
-    """(doc_id, candidate, before, before2, after, occurrences, start) of every text that may hold a secret."""
+    """(doc_id, candidate, places, occurrences, start) of every text that may hold a secret.
+
+    ``places`` holds the distinct (before, before2, after) of all occurrences.
+    """
     few = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) _q_text").where(F.col("_q_text").rlike(rf"[A-Za-z0-9+/_=\-]{{{LEAST}}}"))
     # an array of one array, exploded: what follows refers to it often, and would otherwise cut the text each time
     cut = few.select("doc_id", "_q_text", F.explode(F.array(F.split("_q_text", CUT))).alias("_q_parts"))
@@ -56,19 +59,18 @@ def candidates(docs: DataFrame) -> DataFrame:
     hits = cut.select("doc_id", "_q_text", F.explode(F.array(likely)).alias("_q_hits")).where(F.size("_q_hits") > 0)
     names = F.transform("_q_hits", lambda p: p["c"])
     each = hits.select("doc_id", "_q_text", names.alias("_q_names"), "_q_hits", F.explode(F.array_distinct(names)).alias("candidate"))
-    first = F.element_at(F.filter("_q_hits", lambda p: p["c"] == F.col("candidate")), 1)
+    own = F.filter("_q_hits", lambda p: p["c"] == F.col("candidate"))
     return each.select(
         "doc_id",
         "candidate",
-        first["before"].alias("before"),
-        first["before2"].alias("before2"),
-        first["after"].alias("after"),
+        F.array_distinct(F.transform(own, lambda p: F.struct(*(p[k].alias(k) for k in ("before", "before2", "after"))))).alias("places"),
         F.size(F.filter("_q_names", lambda x: x == F.col("candidate"))).cast("long").alias("occurrences"),
         (F.instr("_q_text", F.col("candidate")) - 1).cast("long").alias("start"),
     )
 
 
-def _features() -> dict[str, Column]:
+def _own_features() -> dict[str, Column]:
+    """Features of the candidate itself."""
     c = F.col("candidate")
     n = F.length(c)
     chars = F.split(c, "")
@@ -90,25 +92,42 @@ def _features() -> dict[str, Column]:
         "entropy": entropy,
         "covered": covered,
         "hex": c.rlike("^[0-9a-fA-F]+$").cast("double"),
-        "pathlike": (F.regexp_count(c, F.lit("/")) >= 2).cast("double") + _words_like(F.col("before"), ("http", "https", "file", "src", "href", "path", "usr", "var")).cast("double"),
+        "slashes": (F.regexp_count(c, F.lit("/")) >= 2).cast("double"),
         "known_prefix": c.rlike(PREFIXES).cast("double"),
-        "telling": (_words_like(F.col("before"), TELLING) | _words_like(F.col("before2"), TELLING)).cast("double"),
-        "telling_next": (_words_like(F.col("before"), (*TELLING, "=", "is"))).cast("double"),
-        "harmless": (_words_like(F.col("before"), HARMLESS) | _words_like(F.col("before2"), HARMLESS) | _words_like(F.col("after"), HARMLESS)).cast("double"),
         "padded": c.rlike("=$").cast("double"),
     }
 
 
+def _place_features(p: Column) -> Column:
+    """Features of one place of a candidate; own features are columns."""
+    before, before2, after = p["before"], p["before2"], p["after"]
+    some = {
+        "pathlike": F.col("f_slashes") + _words_like(before, ("http", "https", "file", "src", "href", "path", "usr", "var")).cast("double"),
+        "telling": _words_like(before, TELLING) | _words_like(before2, TELLING),
+        "telling_next": _words_like(before, (*TELLING, "=", "is")),
+        "harmless": _words_like(before, HARMLESS) | _words_like(before2, HARMLESS) | _words_like(after, HARMLESS),
+    }
+    return F.struct(*(F.coalesce(v.cast("double"), F.lit(0.0)).alias(k) for k, v in some.items()))
+
+
+PLACE_FEATURES = ("pathlike", "telling", "telling_next", "harmless")
+
+
 def with_features(found: DataFrame) -> DataFrame:
-    own = _features()
-    return found.select("*", *(F.coalesce(own[k].cast("double"), F.lit(0.0)).alias(f"f_{k}") for k in FEATURES))
+    """``found`` with the candidate's own features in columns and the distinct ones of its places in an array."""
+    own = found.select("*", *(F.coalesce(v.cast("double"), F.lit(0.0)).alias(f"f_{k}") for k, v in _own_features().items()))
+    return own.withColumn("f_places", F.array_distinct(F.transform("places", _place_features)))
+
+
+def _feature(name: str, place: Column) -> Column:
+    return place[name] if name in PLACE_FEATURES else F.col(f"f_{name}")
 
 
-def as_expression(tree: Tree, node: int = 0) -> Column:
+def as_expression(tree: Tree, place: Column, node: int = 0) -> Column:
     if tree.feature[node] < 0:
         return F.lit(tree.value[node])
-    asks = F.col(f"f_{FEATURES[tree.feature[node]]}") <= F.lit(tree.cut[node])
-    return F.when(asks, as_expression(tree, tree.left[node])).otherwise(as_expression(tree, tree.right[node]))
+    asks = _feature(FEATURES[tree.feature[node]], place) <= F.lit(tree.cut[node])
+    return F.when(asks, as_expression(tree, place, tree.left[node])).otherwise(as_expression(tree, place, tree.right[node]))
 
 
 def labelled_findings(n: int = 1500, seed: int = 5) -> list[tuple[str, str, str, str, int]]:
@@ -157,7 +176,8 @@ def train(spark: SparkSession, findings: list[tuple[str, str, str, str, int]] |
     """A forest on the driver, from a bounded list of findings whose features the same expressions compute."""
     findings = labelled_findings() if findings is None else findings
     rows = spark.createDataFrame(findings, "candidate string, before string, before2 string, after string, label int")
-    got = with_features(rows).select(*(f"f_{k}" for k in FEATURES), "label").collect()
+    placed = with_features(rows.withColumn("places", F.array(F.struct("before", "before2", "after"))))
+    got = placed.select(*(_feature(k, F.col("f_places")[0]) for k in FEATURES), "label").collect()
     x = np.array([list(r)[:-1] for r in got], float)
     y = np.array([r["label"] for r in got], float)
     return forest(x, y, trees=16, depth=5)
@@ -167,7 +187,7 @@ def scan(docs: DataFrame, trees: list[Tree] | None = None, threshold: float = TH
     """(doc_id, candidate, start, occurrences, score, is_secret) for every candidate of every row."""
     trees = train(docs.sparkSession) if trees is None else trees
     judged = with_features(candidates(docs))
-    score = sum((as_expression(t) for t in trees[1:]), as_expression(trees[0])) / len(trees)
+    score = F.array_max(F.transform("f_places", lambda p: sum((as_expression(t, p) for t in trees[1:]), as_expression(trees[0], p)) / len(trees)))
     return judged.select("doc_id", "candidate", "start", "occurrences", score.alias("score")).withColumn("is_secret", F.col("score") >= threshold)
 
 

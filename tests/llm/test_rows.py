@@ -286,3 +286,14 @@ def test_secrets_of_any_length(spark):
     docs = spark.createDataFrame([(n, f"private_key = {k} end") for n, k in keys.items()], "doc_id bigint, text string")
     got = secret_scan.scan(docs).where("is_secret").collect()
     assert {r.doc_id: r.candidate for r in got} == keys
+
+
+def test_secrets_read_every_place(spark):
+    key = "Xk9fQ2mLp7RtZ4vB8nWc1sYd"
+    places = [f"commit {key} merged", f"example hash {key}", f"token = {key} today"]
+    texts = [places[2], " and then ".join(places), " and then ".join(places[:2]), places[2] + " and then " + places[0]]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {r.doc_id: r for r in secret_scan.scan(docs).collect()}
+    assert len(got) == 4 and [got[i].occurrences for i in range(4)] == [1, 3, 2, 2]
+    assert got[0].is_secret and got[0].score == got[1].score == got[3].score > got[2].score
+    assert got[1].start == texts[1].index(key)
