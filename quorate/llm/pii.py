@@ -1,7 +1,7 @@
 """Personal data by candidate gradient boosting.
 
 Generators of high recall propose spans, which may overlap: the four base kinds, written-out e-mail addresses,
-national phone numbers, IPv6 addresses, grouped numbers that look like cards. Boosted trees judge each proposal on its
+national phone numbers, IPv6 addresses (compressed ones too), grouped numbers that look like cards. Boosted trees judge each proposal on its
 format (lengths, groups, separators, check digits) and its context (the words before it, the characters around it).
 They are trained on generated findings: genuine-looking data in sentences against versions, dates, order numbers,
 digests and the like. Their log-odds are calibrated on a part kept aside, and each kind's threshold is the lowest one
@@ -14,6 +14,7 @@ alike, rows with a null doc_id too. Empty tables give empty results.
 from __future__ import annotations
 
 import hashlib
+import ipaddress
 import random
 import re
 from collections.abc import Iterator
@@ -39,9 +40,13 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 
-_SPELT = re.compile(r"[A-Za-z0-9._%+-]{1,64}\s?(?:\[at\]|\(at\)|\{at\}|\bat\b)\s?[A-Za-z0-9-]{1,63}(?:\s?(?:\[dot\]|\(dot\)|\{dot\}|\bdot\b|\.)\s?[A-Za-z0-9-]{2,63}){1,3}", re.I)
+_NAME, _AT = r"[A-Za-z0-9._%+-]{1,64}\s?", r"(?:\[at\]|\(at\)|\{at\}|\bat\b)"
+_HOST = r"\s?[A-Za-z0-9-]{1,63}(?:\s?(?:\[dot\]|\(dot\)|\{dot\}|\bdot\b|\.)\s?[A-Za-z0-9-]{2,63}){1,3}"
+_SPELT = re.compile(_NAME + _AT + _HOST, re.I)
+_SPELT_TAIL = re.compile(_AT + _HOST, re.I)
+_SPELT_NAME = re.compile(_NAME + r"\Z", re.I)
 _NATIONAL = re.compile(r"(?<![\w+.-])(?:\([0-9]{2,4}\)[ -]?|[0-9]{2,4}[ .-])[0-9]{3,4}(?:[ .-][0-9]{2,4}){1,2}(?![\w.-]*[0-9])")
-_IP6 = re.compile(r"(?<![\w:])(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}(?![\w:])")
+_IP6 = re.compile(r"(?<![\w:.])(?:[0-9A-Fa-f]{0,4}:){2,8}(?:[0-9A-Fa-f]{0,4}|[0-9]{1,3}(?:\.[0-9]{1,3}){3})(?![\w:])")
 _DIGIT = re.compile(r"[0-9]")
 
 
@@ -95,18 +100,40 @@ def _order(span: tuple[str, int, int]) -> tuple[int, int, int]:
     return span[1], KINDS.index(span[0]), span[2]
 
 
+def _spelt(text: str) -> Iterator[tuple[str, int, int]]:
+    """What _SPELT finds, by walking from each ``at`` that a domain follows."""
+    free, tail = 0, _SPELT_TAIL.search(text)
+    while tail:
+        at = tail.start()
+        low = max(free, at - 65)
+        name = _SPELT_NAME.search(text[low:at])
+        m = _SPELT.match(text, low + name.start()) if name else None
+        if m:
+            free = m.end()
+            yield "email", m.start(), free
+        tail = _SPELT_TAIL.search(text, max(at + 1, free))
+
+
+def _ip6(text: str) -> Iterator[tuple[str, int, int]]:
+    """IPv6 addresses, compressed or not; a bare :: is none."""
+    for m in _IP6.finditer(text):
+        try:
+            ipaddress.IPv6Address(m.group())
+        except ValueError:
+            continue
+        if m.group() != "::":
+            yield "ip", m.start(), m.end()
+
+
 def proposals(text: str, base: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
     """Spans of the wider generators that are not base spans."""
     out = []
-    low = text
-    if " at " in low or "at]" in low or "at)" in low or "AT]" in low or "AT)" in low or " AT " in low or "at}" in low:
-        if "dot" in low or "DOT" in low or "[at" in low or "(at" in low or "{at" in low:
-            out += [("email", m.start(), m.end()) for m in _SPELT.finditer(text)]
+    out += _spelt(text)
     if _DIGIT.search(text):
         out += [("phone", m.start(), m.end()) for m in _NATIONAL.finditer(text)]
         out += [("card", m.start(), m.end()) for m in _CARD.finditer(text) if m.end() - m.start() >= 13 and 13 <= len(_digits(m.group())) <= 19]
-    if text.count(":") >= 7:
-        out += [("ip", m.start(), m.end()) for m in _IP6.finditer(text)]
+    if "::" in text or text.count(":") >= 7:
+        out += _ip6(text)
     known = {(a, b) for _, a, b in base}
     return sorted({s for s in out if (s[1], s[2]) not in known and not any(a <= s[1] and s[2] <= b for a, b in known)}, key=_order)
 
@@ -174,6 +201,18 @@ def labelled_findings(n: int = 4000, seed: int = 11) -> list[tuple[str, str, int
         else:
             own = national() if genuine else rng.choice((f"{rng.randint(1990, 2030)}-{digit(4)}-{digit(2)}", f"{digit(3)} {digit(3)} {digit(3)}", f"{digit(2)}.{digit(3)}.{digit(4)}", f"{digit(4)} {digit(4)} {digit(4)}"))
         out.append((kind, f"{lead} {cue}{rng.choice((' ', ': ', ' ', ' = '))}\x01{own}\x02 {tail}.", int(genuine)))
+    group = lambda: f"{rng.randrange(1, 65536):x}"
+    for _ in range(n // 8):  # compressed IPv6 against scopes in code and times
+        genuine = rng.random() < 0.5
+        left, right = rng.randint(1, 4), rng.randint(0, 3)
+        if genuine:
+            own = ":".join([rng.choice(("2001", "2a02", "fe80", "fd00", group())), *(group() for _ in range(left - 1))]) + "::" + ":".join(rng.choice((group(), digit(1))) for _ in range(right))
+            cue = rng.choice(CUES["ip"]) if rng.random() < 0.75 else word()
+        else:
+            own = rng.choice((f"{rng.choice(('add', 'bad', 'cab', 'dad', 'face', 'fee', 'ace'))}::{rng.choice(('add', 'bed', 'dead', 'fade', 'c', 'a'))}", f"{digit(2)}::{digit(2)}", f"::{rng.choice(('add', 'bed', 'fade'))}"))
+            cue = rng.choice(CUES["other"]) if rng.random() < 0.5 else word()
+        lead, tail = " ".join(word() for _ in range(rng.randint(0, 6))), " ".join(word() for _ in range(rng.randint(0, 4)))
+        out.append(("ip", f"{lead} {cue}{rng.choice((' ', ': ', ' = '))}\x01{own}\x02 {tail}.", int(genuine)))
     return out
 
 

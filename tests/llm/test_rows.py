@@ -297,3 +297,19 @@ def test_secrets_read_every_place(spark):
     assert len(got) == 4 and [got[i].occurrences for i in range(4)] == [1, 3, 2, 2]
     assert got[0].is_secret and got[0].score == got[1].score == got[3].score > got[2].score
     assert got[1].start == texts[1].index(key)
+
+
+def test_personal_data_proposals_in_any_case():
+    import random
+
+    rng = random.Random(3)
+    parts = ["at", "At", "[at]", "(AT)", "{aT}", " ", " ", ".", "dot", "[Dot]", "jo", "mail", "com", "x" * 70, "-", "\n", "é"]
+    for _ in range(3000):
+        text = "".join(rng.choice(parts) for _ in range(rng.randrange(1, 30)))
+        got = {s for s in pii.proposals(text, []) if s[0] == "email"}
+        assert got == {("email", m.start(), m.end()) for m in pii._SPELT.finditer(text)}
+    model = pii.train()
+    for text, kind in (("Contact John [AT] mail.com", "email"), ("write to JOHN (AT) MAIL.COM", "email"), ("mail jo {AT} mail [Dot] com", "email"), ("host 2001:db8::1 is down", "ip"), ("from fe80::1ff:fe23:4567:890a today", "ip")):
+        assert f"[{kind.upper()}]" in pii.redacted(text, model), text
+    for text in ("we met at home. The rain fell", "use std::cout and 12:30::45 ::"):
+        assert pii.redacted(text, model) == text
