@@ -5,7 +5,7 @@ are kept, which gives twice as many signature values as evaluations. Bands of th
 confirmed on the full shingle sets. The number of values in a band is the largest for which a pair exactly at the
 threshold misses all bands with a probability of at most ``MISS``.
 
-Documents with equal sets become one class before anything is compared. A document of which too few shingles occur in
+Documents with equal sets become one class, with a number, before anything is compared. A class of which too few shingles occur in
 any other candidate is set aside: it cannot link. In each bucket only pairs with one pivot are checked, the document
 that shares most of its shingles. Components that these links leave apart are then searched for links between them with
 an exact prefix filter over all candidates, so no link is lost and no group is expanded into all its pairs.
@@ -94,21 +94,22 @@ def signatures(docs: DataFrame, shingle: int, threshold: float) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, shingle: int) -> DataFrame:
-    """(doc_id, shingles) for (doc_id, text) rows."""
+    """(doc_id, h1, h2, shingles) for (doc_id, text) rows; h1 and h2 as in ``signatures``."""
 
     def collect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         claim("shingles", forget_words)
         for batch in batches:
             own = [shingle_set(t, shingle) for t in batch.column(1).cast(pa.binary()).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), _lists(own)], names=["doc_id", "shingles"])
+            both = np.array([np.frombuffer(xxhash.xxh3_128_digest(x.tobytes()), np.int64) for x in own], np.int64).reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), _lists(own)], names=["doc_id", "h1", "h2", "shingles"])
 
-    return docs.mapInArrow(collect, "doc_id long, shingles array<long>")
+    return docs.mapInArrow(collect, "doc_id long, h1 long, h2 long, shingles array<long>")
 
 
 def _confirmed(sets: DataFrame, pairs: DataFrame, percent: int, scratch: runtime.Scratch) -> DataFrame:
     """The pairs (a, b) whose full sets reach the threshold."""
-    with_b = pairs.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb")), "b")
-    with_both = with_b.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
+    with_b = pairs.join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb")), "b")
+    with_both = with_b.join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa")), "a")
     both = with_both.withColumn("_q_shared", F.size(F.array_intersect("sa", "sb")).cast("long"))
     total = F.size("sa") + F.size("sb") - F.col("_q_shared")
     links = both.where((F.col("_q_shared") > 0) & (100 * F.col("_q_shared") >= percent * total))
@@ -119,18 +120,19 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
-def _able(docs: DataFrame, met: DataFrame, shingle: int, percent: int, scratch: runtime.Scratch) -> tuple[DataFrame, DataFrame]:
-    """The documents of ``met`` that can link with anything, with ``c``, and the full sets of all of them.
+def _able(docs: DataFrame, classes: DataFrame, met: DataFrame, shingle: int, percent: int, scratch: runtime.Scratch) -> tuple[DataFrame, DataFrame]:
+    """The classes of ``met`` that can link with anything, with ``c``, and the full sets of all of them.
 
-    ``c`` counts a document's shingles that some other member has too. No intersection is larger, so a document with
+    ``c`` counts a class's shingles that some other member has too. No intersection is larger, so a class with
     c < percent of n has no link, and neither has a pair whose least c is too small for the two sizes.
     """
-    members = scratch.save(met.groupBy("rep").agg(F.first("n").alias("n")), "ids")
-    ids = members.select(F.col("rep").alias("doc_id"))
-    wanted = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids  # 8 bytes each; beyond that both sides are shuffled
-    texts = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").join(wanted, "doc_id", "left_semi")
-    sets = scratch.save(shingle_sets(texts, shingle), "sets")
-    lone = sets.select("doc_id", F.explode("shingles").alias("s")).groupBy("s").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("top")).where("rep = top")
+    members = scratch.save(met.select("rep").distinct().join(classes.select("rep", "doc_id", "h1", "h2", "n"), "rep"), "ids")
+    few = members.count() <= BROADCAST_IDS // 4  # 32 bytes each; beyond that both sides are shuffled
+    ids, named = members.select("doc_id").distinct(), members.select("rep", "doc_id", "h1", "h2")
+    texts = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
+    own_sets = shingle_sets(texts, shingle).join(F.broadcast(named) if few else named, ["doc_id", "h1", "h2"])
+    sets = scratch.save(own_sets.select("rep", "shingles"), "sets")
+    lone = sets.select("rep", F.explode("shingles").alias("s")).groupBy("s").agg(F.min("rep").alias("low"), F.max("rep").alias("top")).where("low = top").withColumnRenamed("low", "rep")
     own = lone.groupBy("rep").agg(F.count("*").alias("lone"))
     able = members.join(own, "rep", "left").withColumn("c", F.col("n") - F.coalesce("lone", F.lit(0))).where(100 * F.col("c") >= percent * F.col("n"))
     return scratch.save(able.select("rep", "n", "c"), "able"), sets
@@ -144,9 +146,9 @@ def _prefix_pairs(able: DataFrame, sets: DataFrame, known: DataFrame, percent: i
     copies has in common makes no candidates between documents that lack too much of it.
     """
     own = able.join(known, F.col("rep") == F.col("node"), "left").select("rep", "n", F.coalesce("component", "rep").alias("component"))
-    tokens = sets.join(own.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").select(F.col("doc_id").alias("rep"), F.explode("shingles").alias("s"))
+    tokens = sets.join(own.select("rep"), "rep", "left_semi").select("rep", F.explode("shingles").alias("s"))
     common = tokens.groupBy("s").agg(F.count("*").alias("df")).where("df > 1")
-    lists = tokens.join(common, "s").groupBy("rep").agg(F.sort_array(F.collect_list(F.struct("df", "s"))).alias("l"))
+    lists = tokens.join(common, "s").groupBy("rep").agg(F.sort_array(F.collect_set(F.struct("df", "s"))).alias("l"))
     most = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
     lone = F.col("n") - F.size("l")
     first = lists.join(own, "rep").where(lone < most).select("rep", "n", "component", lone.alias("lone"), F.posexplode(F.slice("l", F.lit(1), (most - lone).cast("int"))).alias("p", "e"))
@@ -166,11 +168,13 @@ def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | No
     scratch = runtime.Scratch(docs.sparkSession)
     signed = scratch.save(signatures(docs, shingle, percent / 100), "signed")
     named = signed.where("doc_id is not null and n_shingles > 0")
-    classes = scratch.save(named.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands")), "classes")
+    sorts = named.groupBy("h1", "h2").agg(F.min("doc_id").alias("doc_id"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands"))
+    # a number, not the least doc_id: rows with one doc_id may be of several classes
+    classes = scratch.save(sorts.withColumn("rep", F.monotonically_increasing_id()), "classes")
     spread = classes.select(F.explode("bands").alias("key"), "rep", "n")
     meeting = spread.groupBy("key").agg(F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high").select("key")
     met = scratch.save(spread.join(meeting, "key").select("key", "rep", "n"), "met")
-    able, sets = _able(docs, met, shingle, percent, scratch)
+    able, sets = _able(docs, classes, met, shingle, percent, scratch)
 
     members = met.select("key", "rep").join(able, "rep").select("key", "rep", "n", "c")
     rank = -F.col("c") / F.col("n")  # the pivot of a bucket is the document that shares most of its shingles
@@ -186,7 +190,10 @@ def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | No
         note.extend([(pairs.count(), links.count()), (rest.count(), more.count())])
     known = scratch.save(components(links.unionByName(more), scratch), "known")
 
-    named_class = classes.select("h1", "h2", "rep").join(known, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("component", "rep").alias("component"))
+    linked = known.join(classes.select(F.col("rep").alias("node"), "doc_id"), "node")
+    least = linked.groupBy("component").agg(F.min("doc_id").alias("least"))
+    found = known.join(least, "component").select("node", "least")
+    named_class = classes.select("h1", "h2", "rep", "doc_id").join(found, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("least", "doc_id").alias("component"))
     own = signed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("h1")).alias("h1"), "h2")
     out = own.join(named_class, ["h1", "h2"], "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))

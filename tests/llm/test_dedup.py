@@ -125,6 +125,15 @@ def test_groups_planted(spark, n, percent):
     assert grouped(df.limit(0), n, percent) == []
 
 
+def test_groups_one_doc_id_two_texts(spark):
+    rng = random.Random(5)
+    one, two = words(rng, 60), words(rng, 60)
+    near = lambda t: t + " zz"
+    texts = [(9, one), (9, two), (9, one), (7, near(one)), (8, near(two)), (10, words(rng, 30))]
+    df = table(spark, padded(texts)).repartition(3)
+    assert grouped(df, 3, 85) == brute_groups(texts, 3, 85)
+
+
 def test_groups_whole_table(spark, sf):
     docs = load(spark, sf, "documents")
     texts = [(r.doc_id, r.text) for r in docs.collect()]
