@@ -17,7 +17,7 @@ from __future__ import annotations
 import os
 import re
 import zlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 from itertools import chain
 
@@ -27,27 +27,41 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from quorate import runtime
+from quorate.llm.merges import Merges
 from quorate.llm.worker_cache import claim
 
 CAPACITY = 2048
 QUANTUM = 16
 DEPTH = 4
 END_ID = 0
-CACHED_CHUNKS = 800_000
+STRETCH = 3 << 20
+WIDTH = 24
 
+_MIX = np.uint64(0x9E3779B97F4A7C15)
 _tokenizers: dict[str | None, ChunkTokenizer] = {}
 
 
+def _byte_kinds() -> np.ndarray:
+    """Kind of every byte: 0 white space, 1 letter, 2 digit, 3 punctuation, 4 other; see ``ChunkTokenizer``."""
+    kinds = np.full(256, 4, np.uint8)
+    for b in range(128):
+        c = chr(b)
+        kinds[b] = 0 if c in " \t\n\r\x0b\x0c" else 1 if c.isalpha() else 2 if c.isdigit() else 3 if c.isprintable() and c != "'" else 4
+    return kinds
+
+
 class ChunkTokenizer:
     """Ids by a tokenizer whose pre-tokenizer never joins text across ASCII white space.
 
-    Such text can be encoded chunk by chunk; a chunk seen before is looked up. A new chunk that is a run of Latin
-    letters and then plain punctuation is put together from the ids of the two, as the pre-tokenizer cuts there and
-    the normalizer lower-cases; new letter runs are encoded many at once and told apart by their word-end tokens.
-    Any other new chunk is encoded as it stands. Both caches are bounded.
+    Such text can be encoded chunk by chunk. Most chunks hold only Latin letters, digits and punctuation without an
+    apostrophe: there the pre-tokenizer's pieces are the runs of letters, the single digits and the runs of
+    punctuation, the normalizer just lower-cases, and each distinct piece of a stretch of text is merged once, all of
+    them together (see merges). Every other chunk goes to the tokenizer as it stands, each distinct one once. Nothing
+    is kept from stretch to stretch, so memory depends on ``STRETCH`` alone.
     """
 
-    SIMPLE = re.compile(r"([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([!-&(-/:-@\[-`{-~]*)")
+    KINDS = _byte_kinds()
+    SPACE = re.compile(rb"[\x20\x09-\x0d]")
 
     def __init__(self, path: str | None = None):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -58,67 +72,121 @@ class ChunkTokenizer:
 
             path = _tokenizer_assets.path("word_bpe_49k.json")
         self.model = Tokenizer.from_file(path)
-        vocabulary = self.model.get_vocab(with_added_tokens=True)
-        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
-        for token, i in vocabulary.items():
-            self.ends[i] = token.endswith("</w>")
-        self.known: dict[bytes, bytes] = {}
-        self.parts: dict[str, bytes] = {"": b""}
-
-    def _encode_each(self, chunks: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.model.encode_batch_fast(chunks, add_special_tokens=False)]
-
-    def _learn_parts(self, parts: list[str]) -> None:
-        for at in range(0, len(parts), 2000):
-            some = parts[at : at + 2000]
-            ids = np.array(self.model.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0].ids, "<u4")
-            cuts = (np.flatnonzero(self.ends[ids]) + 1).tolist()
-            if len(cuts) == len(some):
-                raw, start = ids.tobytes(), 0
-                for p, end in zip(some, cuts):
-                    self.parts[p] = raw[4 * start : 4 * end]
-                    start = end
-            else:
-                self.parts.update(zip(some, self._encode_each(some)))
-
-    def learn(self, chunks: set[bytes]) -> None:
-        """Put chunks that are not known into the caches."""
-        simple, other, letters, marks = [], [], set(), set()
-        match = self.SIMPLE.fullmatch
-        for c in chunks:
-            m = match(c.decode("utf-8"))
-            if m and b"<|" not in c:
-                word, mark = m.groups()
-                word = word.lower()
-                simple.append((c, word, mark))
-                letters.add(word)
-                marks.add(mark)
-            else:
-                other.append(c)
-        self._learn_parts(list(letters.difference(self.parts)))
-        marks = list(marks.difference(self.parts))
-        self.parts.update(zip(marks, self._encode_each(marks)))
-        for c, word, mark in simple:
-            self.known[c] = self.parts[word] + self.parts[mark]
-        self.known.update(zip(other, self._encode_each([c.decode("utf-8") for c in other])))
-
-    def encode(self, texts: list[bytes | None]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text, without an end mark."""
-        split = [raw.split() if raw else [] for raw in texts]
-        out: list[bytes] = []
-        for at in range(0, len(split), 200):  # some texts at a time, so that new words are encoded together
-            some = split[at : at + 200]
-            if len(self.known) > CACHED_CHUNKS:
-                self.known.clear()
-            if len(self.parts) > CACHED_CHUNKS:
-                self.parts = {"": b""}
-            fresh = set(chain.from_iterable(some)).difference(self.known)
-            if fresh:
-                self.learn(fresh)
-            look = self.known.__getitem__
-            out.extend(b"".join(map(look, chunks)) for chunks in some)
+        self.merges = Merges.of_file(path)
+
+    def _encode_each(self, chunks: list[bytes]) -> list[np.ndarray]:
+        out: list[np.ndarray] = []
+        for at in range(0, len(chunks), 2_000):
+            out += [np.array(e.ids, "<u4") for e in self.model.encode_batch_fast([c.decode("utf-8") for c in chunks[at : at + 2_000]], add_special_tokens=False)]
         return out
 
+    def _ids(self, texts: list[bytes]) -> list[bytes]:
+        """Ids of some texts that together make a stretch."""
+        raw = np.frombuffer(b" ".join(texts) + b" " * (1 + WIDTH), np.uint8)
+        kind = self.KINDS[raw]
+        # Latin letters of two bytes, lower-cased like the others
+        lead = np.flatnonzero(raw[:-1] == 0xC3)
+        tail = raw[lead + 1]
+        letter = (tail >= 0x80) & (tail <= 0xBF) & (tail != 0x97) & (tail != 0xB7)
+        lead, tail = lead[letter], tail[letter]
+        kind[lead] = kind[lead + 1] = 1
+        lower = np.where((raw >= 65) & (raw <= 90), raw | 32, raw)
+        lower[lead + 1] = np.where(tail <= 0x9E, tail + 32, tail)
+        kind[np.flatnonzero((raw[:-1] == 60) & (raw[1:] == 124))] = 4  # a special token might begin here
+        # chunks with other bytes, or all if the merges are not known, are left to the tokenizer
+        filled = kind != 0
+        edge = np.flatnonzero(filled[1:] != filled[:-1]) + 1
+        edge = np.concatenate(([0], edge)) if filled[0] else edge
+        first, last = edge[0::2], edge[1::2]
+        odd = np.maximum.reduceat(kind, first) == 4 if len(first) else np.zeros(0, bool)
+        if self.merges is None:
+            odd[:] = True
+        for a, b in zip(first[odd].tolist(), last[odd].tolist()):
+            kind[a:b] = 4
+        cut = np.flatnonzero((kind[1:] != kind[:-1]) | (kind[1:] == 2)) + 1
+        start = np.concatenate(([0], cut))
+        size = np.diff(np.append(start, len(raw)))
+        full = kind[start] != 0
+        start, size = start[full], size[full]
+        entry = np.full(len(start), -1, np.int64)
+        plain = kind[start] != 4
+        short = np.flatnonzero(plain & (size <= WIDTH))
+        table: list[np.ndarray] = []
+        lengths: list[np.ndarray] = []
+        used = 0
+        if len(short):
+            words = _words_at(lower, start[short], size[short])
+            name = words[:, 0].copy()
+            for d in range(1, words.shape[1]):
+                name = (name ^ (name >> np.uint64(29))) * _MIX + words[:, d]
+            _, sample, which = np.unique(name, return_index=True, return_inverse=True)
+            same = (words[sample[which]] == words).all(1)
+            entry[short[same]] = which[same]
+            at, n = start[short[sample]], size[short[sample]]
+            ids, counts = self.merges.flat(lower[np.repeat(at - (np.cumsum(n) - n), n) + np.arange(n.sum())], n)
+            table.append(ids)
+            lengths.append(counts)
+            used = len(sample)
+        rest = np.flatnonzero(entry < 0)  # chunks for the tokenizer, long pieces, and pieces whose names collide
+        if len(rest):
+            by_text: dict[tuple[bool, bytes], int] = {}
+            body, low = raw.tobytes(), lower.tobytes()
+            for i, a, n, ours in zip(rest.tolist(), start[rest].tolist(), size[rest].tolist(), plain[rest].tolist()):
+                entry[i] = used + by_text.setdefault((ours, (low if ours else body)[a : a + n]), len(by_text))
+            found: list[np.ndarray | None] = [None] * len(by_text)
+            theirs = [c for ours, c in by_text if not ours]
+            mine = [c for ours, c in by_text if ours]
+            ids, counts = self.merges.flat(np.frombuffer(b"".join(mine), np.uint8), np.array([len(c) for c in mine])) if mine else (np.zeros(0, "<u4"), np.zeros(0, np.int64))
+            from_merges, from_model = iter(np.split(ids, np.cumsum(counts)[:-1])), iter(self._encode_each(theirs))
+            for (ours, _), i in by_text.items():
+                found[i] = next(from_merges if ours else from_model)
+            table += found
+            lengths.append(np.array([len(f) for f in found], np.int64))
+        ends = np.cumsum([len(t) + 1 for t in texts])  # where each text and its joint end
+        if not table:
+            return [b""] * len(texts)
+        ids, counts = np.concatenate(table), np.concatenate(lengths)
+        offset = np.cumsum(counts) - counts
+        n = counts[entry]
+        until = np.cumsum(n)
+        whole = ids[np.repeat(offset[entry] - (until - n), n) + np.arange(until[-1] if len(until) else 0)].astype("<u4").tobytes()
+        before = np.concatenate(([0], until))[np.searchsorted(start, ends)].tolist()
+        return [whole[4 * a : 4 * b] for a, b in zip([0, *before], before)]
+
+    def encode(self, texts: Iterable[bytes | None]) -> Iterator[bytes]:
+        """Little-endian 32-bit ids of each text, without an end mark."""
+        held: list[bytes] = []
+        size = 0
+        for raw in texts:
+            raw = raw or b""
+            if held and size + len(raw) > STRETCH:
+                yield from self._ids(held)
+                held, size = [], 0
+            if len(raw) > STRETCH:
+                yield b"".join(self._long(raw))
+            else:
+                held.append(raw)
+                size += len(raw)
+        if held:
+            yield from self._ids(held)
+
+    def _long(self, raw: bytes) -> Iterator[bytes]:
+        """Ids of one long text, in stretches that end at white space."""
+        at = 0
+        while at < len(raw):
+            gap = self.SPACE.search(raw, at + STRETCH)
+            end = gap.start() if gap else len(raw)
+            yield from self._ids([raw[at:end]])
+            at = end
+
+
+def _words_at(raw: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The bytes of short pieces as rows of 64-bit numbers, padded with zeros."""
+    every = np.lib.stride_tricks.as_strided(raw, (len(raw) - WIDTH, WIDTH), (1, 1))
+    rows = every[start]
+    rows *= np.arange(WIDTH) < size[:, None]
+    return rows.view(np.uint64)
+
 
 def tokenizer(path: str | None) -> ChunkTokenizer:
     if path not in _tokenizers:
@@ -126,6 +194,7 @@ def tokenizer(path: str | None) -> ChunkTokenizer:
     return _tokenizers[path]
 
 
+PIECE_ROWS = 10_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -135,29 +204,29 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, w
     runtime.bounded_batches(docs.sparkSession)
     end = np.array([END_ID], "<u4").tobytes()
 
+    names = ["doc_id", "piece", "start", "length", "ids_crc32"] + ["ids"] * with_ids
+    kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()] + [pa.binary()] * with_ids
+
+    def packed(rows: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
+
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         claim("packing", _tokenizers.clear)
         tool = tokenizer(path)
         for batch in batches:
-            own, part, start, length, crc, kept = [], [], [], [], [], []
-            for doc, raw in zip(batch.column(0).to_pylist(), tool.encode(batch.column(1).cast(pa.binary()).to_pylist())):
+            rows: list[tuple] = []
+            held = 0
+            for doc, raw in zip(batch.column(0).to_pylist(), tool.encode(t.as_buffer().to_pybytes() if t.is_valid else None for t in batch.column(1).cast(pa.binary()))):
                 raw += end
-                total = len(raw) // 4
-                for n, at in enumerate(range(0, total, capacity)):
-                    piece = raw[4 * at : 4 * (at + capacity)]
-                    own.append(doc)
-                    part.append(n)
-                    start.append(at)
-                    length.append(len(piece) // 4)
-                    crc.append(zlib.crc32(piece))
-                    if with_ids:
-                        kept.append(piece)
-            cols = [pa.array(own, pa.int64()), pa.array(part, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())]
-            names = ["doc_id", "piece", "start", "length", "ids_crc32"]
-            if with_ids:
-                cols.append(pa.array(kept, pa.binary()))
-                names.append("ids")
-            yield pa.RecordBatch.from_arrays(cols, names=names)
+                for n, at in enumerate(range(0, len(raw), 4 * capacity)):
+                    piece = raw[at : at + 4 * capacity]
+                    rows.append((doc, n, at // 4, len(piece) // 4, zlib.crc32(piece), *((piece,) if with_ids else ())))
+                    held += len(piece) if with_ids else 0
+                    if len(rows) >= PIECE_ROWS or held > STRETCH:
+                        yield packed(rows)
+                        rows, held = [], 0
+            if rows:
+                yield packed(rows)
 
     return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(cut, PIECES + (", ids binary" if with_ids else ""))
 
