@@ -32,7 +32,7 @@ def ship(spark: SparkSession) -> None:
     _SHIPPED.add(context.applicationId)
 
 
-def bounded_batches(spark: SparkSession, rows: int = 2_000, megabytes: int = 32) -> None:
+def bounded_batches(spark: SparkSession, rows: int = 1_000, megabytes: int = 8) -> None:
     """Keep Arrow batches small enough for a Python worker, whatever the length of single texts."""
     if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > rows:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
