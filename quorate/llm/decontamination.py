@@ -8,8 +8,9 @@ pieces that close together are looked at: there, Myers' bit-parallel recurrence
 item to any passage.
 
 Texts are compared lower-cased, with white space runs as one space. Items shorter than ``MIN_LENGTH`` characters
-after that are too common to convict a document and must match exactly, as whole words; items without a word
-character are dropped. Null texts match nothing. Repeated items report each item_id; repeated documents report alike.
+after that have no edits to spend: they convict a document that has them exactly, as whole words, however short they
+are, so items that everyday text has too should be left out of the benchmark table. Items without a word character
+name nothing and match nothing. Null texts match nothing. Repeated items report each item_id; repeated documents report alike.
 Empty tables give empty results. The item table is sent to all executors: its size is checked against
 ``MAX_BENCHMARK_BYTES``, and larger ones are worked off in parts, one pass over the documents for each.
 """
@@ -219,12 +220,14 @@ def _merged(begins: list[int], m: int, k: int) -> Iterator[tuple[int, int]]:
         yield low, high
 
 
-def _parts(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
+def _parts(benchmark: DataFrame) -> Iterator[list[tuple[int, str]]]:
+    """The items in parts of about MAX_BENCHMARK_BYTES; one part at a time is on the driver."""
     rows = benchmark.selectExpr("cast(item_id as long) item_id", "cast(text as string) text").where("item_id is not null and text is not null")
     total = rows.agg(F.sum(F.octet_length("text")).alias("b")).first()["b"] or 0
     n = -(-total // MAX_BENCHMARK_BYTES)
     numbered = rows.withColumn("_q_part", F.pmod(F.xxhash64("text"), F.lit(max(1, n))))
-    return [[(r["item_id"], r["text"]) for r in numbered.where(F.col("_q_part") == p).orderBy("item_id", "text").collect()] for p in range(n)]
+    for p in range(n):
+        yield [(r["item_id"], r["text"]) for r in numbered.where(F.col("_q_part") == p).orderBy("item_id", "text").collect()]
 
 
 FOUND = "doc_id long, item_id long, distance int, start long, end long"

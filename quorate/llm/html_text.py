@@ -7,9 +7,11 @@ block element around it and is kept where that element is more likely content th
 steps on the likelihood of labelled pages, whose gradient the same messages provide. The labelled pages are generated:
 articles in many layouts among menus, headers, footers, sidebars, notices, adverts, forms, and reader comments.
 
-Scripts, styles, comments and other invisible elements never become nodes. Unclosed and crossing tags are repaired as
+Scripts, styles, comments and other invisible elements never become nodes. The first tag or text of the body closes a
+head that is not closed itself; a player, canvas or list of options without an end tag hides nothing. Unclosed and crossing tags are repaired as
 browsers do for the common cases. Character references are decoded, white space inside a block becomes one space,
-blocks are joined by two line breaks. A null or empty page has empty text. Rows are independent, so repeated rows and
+blocks are joined by two line breaks. A null or empty page has empty text; a long
+one is read in time in proportion to its length. Rows are independent, so repeated rows and
 ties need no rule; rows with null ids are kept; other columns are ignored. Empty tables give empty results.
 """
 
@@ -28,8 +30,9 @@ from pyspark.sql import DataFrame
 from quorate import runtime
 
 # How HTML elements behave.
-HIDDEN = frozenset("script style noscript template head title svg math iframe object canvas audio video select option datalist".split())
+HIDDEN = frozenset("script style noscript template head title svg iframe object canvas audio video select option datalist".split())
 RAW = frozenset("script style title textarea noscript iframe".split())
+IN_HEAD = frozenset("base link meta template".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCKS = frozenset(
     "html body main article section div p h1 h2 h3 h4 h5 h6 header footer nav aside ul ol li dl dt dd table thead tbody tfoot tr td th caption form fieldset legend label button textarea figure figcaption blockquote pre address details summary dialog center hgroup menu search".split()
@@ -83,38 +86,75 @@ class Page:
             linked = 0
 
         at, end = 0, len(source)
+        tokens_end = source.rfind(">") + 1  # no tag ends later, so none is looked for there
+        lower: str | None = None
+        last_close: dict[str, int] = {}
+        open_at: dict[str, list[int]] = {}  # where the open elements of each name stand on the stack
         hidden_tag = ""
+
+        def closed_after(name: str, place: int) -> bool:
+            nonlocal lower
+            if name not in last_close:
+                lower = source.lower() if lower is None else lower
+                last_close[name] = lower.rfind(f"</{name}")
+            return last_close[name] >= place
+
+        def deepest(names) -> int:
+            return max((open_at[n][-1] for n in names if open_at.get(n)), default=-1)
+
+        def pop_to(k: int) -> None:
+            for node in reversed(stack[k:]):
+                open_at[tags[node]].pop()
+            del stack[k:]
+
+        def beyond(name: str, place: int) -> int:
+            shut = re.compile(f"</{name}(?=[\\s/>])[^>]*>", re.I).search(source, place)
+            return shut.end() if shut else end
+
         while at < end:
-            m = _TOKEN.search(source, at)
+            m = _TOKEN.search(source, at, tokens_end) if at < tokens_end else None
             text_end = m.start() if m else end
-            if text_end > at and not hidden:
+            if text_end > at:
                 piece = source[at:text_end]
-                parts.append(piece)
-                if in_link:
-                    linked += len(piece.strip())
+                if hidden and hidden_tag == "head" and piece.strip():
+                    hidden = 0  # text belongs to the body, whose tag may be left out
+                if not hidden:
+                    parts.append(piece)
+                    if in_link:
+                        linked += len(piece.strip())
             if not m:
                 break
             at = m.end()
+            if m.group().startswith("<!--") and not m.group().endswith("-->"):
+                break  # a comment without an end
             closing, name, rest = (m.group(1), m.group(2), m.group(3)) if m.group(2) else (m.group(4), m.group(5), m.group(6))
             if not name:
                 continue
             name = name.lower()
-            if hidden:
+            if hidden and hidden_tag == "head":
+                if closing:
+                    hidden = int(name != "head")
+                    continue
+                if name in RAW and name != "textarea":
+                    at = beyond(name, at)
+                    continue
+                if name in IN_HEAD:
+                    if name == "template" and closed_after(name, at):
+                        at = beyond(name, at)
+                    continue
+                hidden = 0  # the first tag of the body closes the head
+            elif hidden:
                 if name == hidden_tag:
                     hidden += -1 if closing else (0 if rest.endswith("/") else 1)
-                elif name == "body" and hidden_tag == "head":
+                if not closed_after(hidden_tag, at):
                     hidden = 0
-                if hidden:
-                    continue
-                if closing or name != "body":
-                    continue
+                continue
             if name in HIDDEN and not closing:
-                if rest.endswith("/") and name in ("svg", "math"):
+                if rest.endswith("/") and name == "svg":
                     continue
                 if name in RAW:
-                    shut = re.compile(f"</{name}[^>]*>", re.I).search(source, at)
-                    at = shut.end() if shut else end
-                else:
+                    at = beyond(name, at)
+                elif name == "head" or closed_after(name, at):  # without an end tag nothing is hidden
                     hidden, hidden_tag = 1, name
                 parts.append(" ")
                 continue
@@ -129,36 +169,31 @@ class Page:
             if name not in BLOCKS:
                 continue
             if closing:
-                for k in range(len(stack) - 1, 0, -1):
-                    if tags[stack[k]] == name:
-                        flush()
-                        del stack[k:]
-                        break
-                    if tags[stack[k]] in ("table", "article", "main") and name in ("p", "li", "td", "th", "tr", "div"):
-                        break
+                k = deepest((name,))
+                if k > 0 and not (name in ("p", "li", "td", "th", "tr", "div") and deepest(("table", "article", "main")) > k):
+                    flush()
+                    pop_to(k)
                 in_link = in_link and name not in ("p", "li", "div")
                 continue
             flush()
             in_link = False
-            if name == "html" or name == "body" and any(tags[n] == "body" for n in stack):
+            if name == "html" or name == "body" and open_at.get("body"):
                 continue
             if name in CLOSES_P and len(stack) > 1 and tags[stack[-1]] == "p":
-                stack.pop()
+                pop_to(len(stack) - 1)
             if name in SIBLINGS:
                 shut, fence = SIBLINGS[name]
-                for k in range(len(stack) - 1, 0, -1):
-                    if tags[stack[k]] in fence:
-                        break
-                    if tags[stack[k]] in shut:
-                        del stack[k:]
-                        break
+                k = deepest(shut)
+                if k > 0 and k > deepest(fence):
+                    pop_to(k)
             parent.append(stack[-1])
             tags.append(name)
             words.append(frozenset(w.lower() for v in _NAMED.findall(rest) for w in _PARTS.findall(v)) if "=" in rest else words[0])
             if not rest.endswith("/"):
+                open_at.setdefault(name, []).append(len(stack))
                 stack.append(len(parent) - 1)
             if name == "textarea":
-                shut = re.compile("</textarea[^>]*>", re.I).search(source, at)
+                shut = re.compile("</textarea(?=[\\s/>])[^>]*>", re.I).search(source, at)
                 at = shut.start() if shut else end
         flush()
 

@@ -32,6 +32,8 @@ from quorate.operators.components import components
 PERMUTATIONS = 64
 MISS = 1e-6
 BROADCAST_IDS = 1_000_000
+BUSY = 64
+SALTS = 16
 
 _draw = np.random.default_rng(20240229)
 _MULTIPLY = _draw.integers(1, 1 << 63, PERMUTATIONS, np.uint64) | np.uint64(1)
@@ -107,9 +109,22 @@ def shingle_sets(docs: DataFrame, shingle: int) -> DataFrame:
 
 
 def _confirmed(sets: DataFrame, pairs: DataFrame, percent: int, scratch: runtime.Scratch) -> DataFrame:
-    """The pairs (a, b) whose full sets reach the threshold."""
-    with_b = pairs.join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb")), "b")
-    with_both = with_b.join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa")), "a")
+    """The pairs (a, b) whose full sets reach the threshold.
+
+    A document of many pairs, the pivot of a large bucket, is no hot key: its set is sent under ``SALTS`` numbers, and
+    its pairs are dealt over them.
+    """
+    either = pairs.select(F.explode(F.array("a", "b")).alias("rep"))
+    busy = scratch.save(either.groupBy("rep").agg(F.count("*").alias("n")).where(F.col("n") > BUSY).select("rep", F.lit(SALTS).alias("salts")), "busy")
+    busy = F.broadcast(busy) if busy.count() <= BROADCAST_IDS else busy
+    dealt = sets.join(busy, "rep", "left").select("rep", "shingles", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1)).alias("salt"))
+
+    def side(rows: DataFrame, name: str, other: str) -> DataFrame:
+        own = rows.join(busy.withColumnRenamed("rep", name), name, "left")
+        keyed = own.withColumn("salt", F.pmod(F.xxhash64(other), F.coalesce("salts", F.lit(1))).cast("int")).drop("salts")
+        return keyed.join(dealt.select(F.col("rep").alias(name), "salt", F.col("shingles").alias(f"s{name}")), [name, "salt"]).drop("salt")
+
+    with_both = side(side(pairs, "b", "a"), "a", "b")
     both = with_both.withColumn("_q_shared", F.size(F.array_intersect("sa", "sb")).cast("long"))
     total = F.size("sa") + F.size("sb") - F.col("_q_shared")
     links = both.where((F.col("_q_shared") > 0) & (100 * F.col("_q_shared") >= percent * total))
@@ -194,7 +209,8 @@ def groups(docs: DataFrame, shingle: int = 5, percent: int = 80, note: list | No
     least = linked.groupBy("component").agg(F.min("doc_id").alias("least"))
     found = known.join(least, "component").select("node", "least")
     named_class = classes.select("h1", "h2", "rep", "doc_id").join(found, F.col("rep") == F.col("node"), "left").select("h1", "h2", F.coalesce("least", "doc_id").alias("component"))
-    own = signed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("h1")).alias("h1"), "h2")
-    out = own.join(named_class, ["h1", "h2"], "left")
+    own = signed.select("doc_id", "n_shingles", "h1", "h2")
+    empty = own.where("n_shingles = 0").withColumn("component", F.lit(None).cast("long"))  # they meet nobody, so they join nothing
+    out = own.where("n_shingles > 0").join(named_class, ["h1", "h2"], "left").unionByName(empty)
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))

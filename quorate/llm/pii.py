@@ -1,14 +1,14 @@
 """Personal data by candidate gradient boosting.
 
 Generators of high recall propose spans, which may overlap: the four base kinds, written-out e-mail addresses,
-national phone numbers, IPv6 addresses (compressed ones too), grouped numbers that look like cards. Boosted trees judge each proposal on its
+national phone numbers with or without a trunk zero, IPv6 addresses (compressed ones too), grouped numbers that look like cards. Boosted trees judge each proposal on its
 format (lengths, groups, separators, check digits) and its context (the words before it, the characters around it).
 They are trained on generated findings: genuine-looking data in sentences against versions, dates, order numbers,
-digests and the like. Their log-odds are calibrated on a part kept aside, and each kind's threshold is the lowest one
-that reaches ``PRECISION`` there. Base spans are facts of format and always stay.
+digests and the like. Their log-odds are calibrated on a part kept aside, and each kind's threshold is the highest one
+that keeps ``KEPT`` of the findings of the lowest one that reaches ``PRECISION`` there. Base spans are facts of format and always stay.
 
 Offsets count code points; ends are exclusive. A null text is an empty one, without spans. Repeated rows are judged
-alike, rows with a null doc_id too. Empty tables give empty results.
+alike, rows with a null doc_id too. Long texts take time in proportion to their length. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -17,8 +17,10 @@ import hashlib
 import ipaddress
 import random
 import re
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -30,6 +32,7 @@ from quorate.llm.trees import Tree, boost
 
 KINDS = ("email", "ip", "card", "phone")
 PRECISION = 0.98
+KEPT = 0.99
 CONTEXT = 40
 
 # The base patterns. The look-behind of the second only skips starts inside a run of digits, which can
@@ -46,6 +49,7 @@ _SPELT = re.compile(_NAME + _AT + _HOST, re.I)
 _SPELT_TAIL = re.compile(_AT + _HOST, re.I)
 _SPELT_NAME = re.compile(_NAME + r"\Z", re.I)
 _NATIONAL = re.compile(r"(?<![\w+.-])(?:\([0-9]{2,4}\)[ -]?|[0-9]{2,4}[ .-])[0-9]{3,4}(?:[ .-][0-9]{2,4}){1,2}(?![\w.-]*[0-9])")
+_TRUNK = re.compile(r"(?<![\w+.-])0[1-9][0-9]{1,4}(?:[ ./-]| - )[0-9]{2,4}(?:[ -]?[0-9]{2,4}){1,3}(?![\w.-]*[0-9])")
 _IP6 = re.compile(r"(?<![\w:.])(?:[0-9A-Fa-f]{0,4}:){2,8}(?:[0-9A-Fa-f]{0,4}|[0-9]{1,3}(?:\.[0-9]{1,3}){3})(?![\w:])")
 _DIGIT = re.compile(r"[0-9]")
 
@@ -131,11 +135,16 @@ def proposals(text: str, base: list[tuple[str, int, int]]) -> list[tuple[str, in
     out += _spelt(text)
     if _DIGIT.search(text):
         out += [("phone", m.start(), m.end()) for m in _NATIONAL.finditer(text)]
+        out += [("phone", m.start(), m.end()) for m in _TRUNK.finditer(text) if 7 <= len(_digits(m.group())) <= 13]
         out += [("card", m.start(), m.end()) for m in _CARD.finditer(text) if m.end() - m.start() >= 13 and 13 <= len(_digits(m.group())) <= 19]
     if "::" in text or text.count(":") >= 7:
         out += _ip6(text)
-    known = {(a, b) for _, a, b in base}
-    return sorted({s for s in out if (s[1], s[2]) not in known and not any(a <= s[1] and s[2] <= b for a, b in known)}, key=_order)
+    starts = sorted({a for _, a, _ in base})
+    reach = dict.fromkeys(starts, 0)
+    for _, a, b in base:
+        reach[a] = max(reach[a], b)
+    ends = list(accumulate((reach[a] for a in starts), max))  # the farthest end of all base spans up to each start
+    return sorted({s for s in out if not (i := bisect_right(starts, s[1])) or ends[i - 1] < s[2]}, key=_order)
 
 
 #: Cue words, by what they announce.
@@ -179,6 +188,8 @@ def labelled_findings(n: int = 4000, seed: int = 11) -> list[tuple[str, str, int
         return rng.choice((d, " ".join(d[i : i + 4] for i in range(0, 16, 4)), "-".join(d[i : i + 4] for i in range(0, 16, 4))))
 
     def national() -> str:
+        if rng.random() < 0.4:
+            return f"0{rng.choice('123456789')}{digit(rng.randint(1, 3))}{rng.choice((' ', '-', '/', ' - '))}{rng.choice((digit(rng.randint(5, 8)), digit(3) + ' ' + digit(rng.randint(2, 4)), digit(2) + ' ' + digit(2) + ' ' + digit(2)))}"
         return rng.choice(("({}) {}-{}", "{}-{}-{}", "{}.{}.{}", "{} {} {}")).format(digit(3), digit(3), digit(4))
 
     out = []
@@ -199,7 +210,7 @@ def labelled_findings(n: int = 4000, seed: int = 11) -> list[tuple[str, str, int
             if not genuine and rng.random() < 0.4:
                 own = digit(rng.randint(13, 19))
         else:
-            own = national() if genuine else rng.choice((f"{rng.randint(1990, 2030)}-{digit(4)}-{digit(2)}", f"{digit(3)} {digit(3)} {digit(3)}", f"{digit(2)}.{digit(3)}.{digit(4)}", f"{digit(4)} {digit(4)} {digit(4)}"))
+            own = national() if genuine else rng.choice((f"{rng.randint(1990, 2030)}-{digit(4)}-{digit(2)}", f"{digit(3)} {digit(3)} {digit(3)}", f"{digit(2)}.{digit(3)}.{digit(4)}", f"{digit(4)} {digit(4)} {digit(4)}", f"0{digit(3)}-{digit(5)}", f"0{digit(2)} {digit(3)} {digit(3)}"))
         out.append((kind, f"{lead} {cue}{rng.choice((' ', ': ', ' ', ' = '))}\x01{own}\x02 {tail}.", int(genuine)))
     group = lambda: f"{rng.randrange(1, 65536):x}"
     for _ in range(n // 8):  # compressed IPv6 against scopes in code and times
@@ -232,10 +243,16 @@ class Model:
         if not some:
             return []
         p = self.probabilities(np.array([features(text, s) for s in some]))
+        taken: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
         chosen: list[tuple[str, int, int]] = []
         for k in np.argsort(-p, kind="stable"):  # the likeliest first; later ones of a kind may not overlap it
             kind, a, b = some[k]
-            if p[k] >= self.thresholds[kind] and not any(a < d and c < b for o, c, d in chosen if o == kind):
+            if p[k] < self.thresholds[kind]:
+                continue
+            own = taken[kind]  # sorted and apart from each other
+            i = bisect_left(own, (a, a))
+            if (i == 0 or own[i - 1][1] <= a) and (i == len(own) or own[i][0] >= b):
+                own.insert(i, (a, b))
                 chosen.append(some[k])
         return chosen
 
@@ -261,7 +278,11 @@ def train(findings: list[tuple[str, str, int]] | None = None, precision: float =
         order = np.argsort(-own, kind="stable")
         right = np.cumsum(truth[order]) / np.arange(1, len(own) + 1)
         good = np.flatnonzero(right >= precision)
-        thresholds[kind] = float(max(0.5, own[order][good[-1]])) if len(good) else 1.1
+        if not len(good):
+            thresholds[kind] = 1.1
+            continue
+        found = np.cumsum(truth[order])[good]
+        thresholds[kind] = float(own[order][good[np.argmax(found >= KEPT * found[-1])]])
     return Model(base, tuple(trees), model.curve, thresholds)
 
 
@@ -269,7 +290,7 @@ def joined(spans: list[tuple[str, int, int]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for k, a, b in sorted(spans, key=_order))
 
 
-FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string"
+FOUND = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long"
 
 
 def find(docs: DataFrame, model: Model | None = None) -> DataFrame:
@@ -282,17 +303,19 @@ def find(docs: DataFrame, model: Model | None = None) -> DataFrame:
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             counts: list[list[int]] = [[] for _ in KINDS]
-            digest, every = [], []
+            digest, every, total = [], [], []
             for text in batch.column(1).to_pylist():
                 text = text or ""
                 base = base_spans(text)
                 for k, col in zip(KINDS, counts):
                     col.append(sum(s[0] == k for s in base))
                 digest.append(hashlib.sha256(joined(base).encode()).hexdigest())
-                every.append(joined(base + model.selected(text, base)))
+                spans = base + model.selected(text, base)
+                every.append(joined(spans))
+                total.append(len(spans))
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digest, pa.string()), pa.array(every, pa.string())],
-                names=["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"],
+                [batch.column(0), *(pa.array(c, pa.int64()) for c in counts), pa.array(digest, pa.string()), pa.array(every, pa.string()), pa.array(total, pa.int64())],
+                names=["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_spans"],
             )
 
     return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(look, FOUND)

@@ -7,7 +7,7 @@ import xxhash
 
 #: A-Z to a-z, every other byte unchanged; bytes.split() then cuts at the white space 0x20 and 0x09-0x0D.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
-CACHED_WORDS = 500_000
+CACHED_WORDS = 250_000
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 _MIX = np.uint64(0xBF58476D1CE4E5B9)
 _words: dict[bytes, int] = {}

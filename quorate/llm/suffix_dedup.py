@@ -132,8 +132,8 @@ def _batch(rows: list[tuple], kinds: tuple, names: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays(columns, names=[n.split()[0] for n in names.split(", ")])
 
 
-def _anchors(parts: int):
-    """Anchors of all documents. Every FLUSH bytes of text give one row for each task with the keys that one document
+def _anchors(parts: int, flush: int):
+    """Anchors of all documents. Every ``flush`` bytes of text give one row for each task with the keys that one document
     has (a: keys, b: their places) and those that several have (c: keys and how often), one row of places known to be
     shared, and one row that says which places belong to which document."""
 
@@ -177,7 +177,7 @@ def _anchors(parts: int):
                 names.append(name)
                 found.append(units(raw)[0])
                 size += len(raw)
-                if size >= FLUSH:
+                if size >= flush:
                     yield _batch(list(rows_of(token, docs, names, found)), _PACKED_KINDS, PACKED)
                     token, docs, names, found, size = token + 1, [], [], [], 0
         if docs:
@@ -437,7 +437,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     size = long.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
     parts = max(least, -(-size // PART_BYTES))
-    packed = long.select("doc_id", "k", "text").mapInArrow(_anchors(parts), PACKED)
+    packed = long.select("doc_id", "k", "text").mapInArrow(_anchors(parts, FLUSH), PACKED)
     flags = scratch.save(packed.repartition(parts, "part").mapInArrow(_flagged(max(HOT, size // MAX_HOT)), FLAGS), "flags")
     named = flags.where("hot is not null").select("hot").distinct().collect()  # at most MAX_HOT numbers, as HOT grows with the input
     hot = np.sort(np.array([r["hot"] for r in named], np.int64)).view(np.uint64)

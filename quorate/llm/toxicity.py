@@ -42,7 +42,7 @@ CARRIER = b"#carrier text 0123456789;"
 GRAMS = (4, 5, 6)
 LIFT = 4.0
 DEVIATIONS = 2.0
-CACHED_WORDS = 500_000
+CACHED_WORDS = 250_000
 
 _WORD = re.compile(r"\w+")
 
