@@ -3,77 +3,125 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterable
+from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from quorate.functions.expressions import binary_entropy
+from quorate.functions.hashing import position
 from quorate.operators import filters, measures, protocol
 from quorate.operators.protocol import Result
-from quorate.plans.params import worst_error
+from quorate.plans.params import FilterPlan, make_plan, worst_error
 
 
-def _row(result: Result, **labels) -> DataFrame:
-    cost = measures.traffic(result).agg(F.sum("bits_up").alias("bits_up"), F.sum("bits_down").alias("bits_down"), F.max("bits_up").alias("filter_bits"))
-    plan = result.plan
-    own = {"method": result.method, "w": result.w, **labels, "m": plan.m if plan else 0, "k": plan.k if plan else 0, "error_bound": float(plan.error_bound) if plan else 0.0}
-    return measures.summary(result).crossJoin(cost).select(*(F.lit(v).alias(k) for k, v in own.items()), "mean_error", "worst_error", "misses", "bits_up", "bits_down", "filter_bits")
+@dataclass(frozen=True)
+class Run:
+    """One point of an experiment: a method and its goal at a quorum, for one draw of the hash functions."""
 
+    method: str
+    w: int
+    goal: str  # bits_per_item or error
+    value: float
+    seed: int = 0
 
-def _all(parts: list[DataFrame]) -> DataFrame:
-    return reduce(DataFrame.unionByName, parts)
+    def plan(self, a: int, n_max: int, family: str, **more) -> FilterPlan:
+        return make_plan(self.method, a, n_max, self.w, family=family, seed=self.seed, **{self.goal: self.value}, **more)
 
 
-def classic_by_quorum(s: DataFrame, ws: Iterable[int], bits_per_item: Iterable[float] = (8, 15), seeds: Iterable[int] = (0,), family: str = "xxhash") -> DataFrame:
-    """Textbook filters for every quorum. One tally a (size, seed) serves all quorums: a theta join with their grid."""
-    known = protocol.handshake(s)
-    grid = s.sparkSession.createDataFrame([(w,) for w in ws], "w int")
-    sup = s.groupBy("item").agg(F.count("*").alias("support"))
-    out = []
-    for bits in bits_per_item:
-        for seed in seeds:
-            plan = protocol.make_plan("classic", known.a, known.n_max, known.a, bits_per_item=bits, family=family, seed=seed)
-            counts = filters.tally(filters.site_filters(s, plan))
-            spots = filters.hashed(s.select("item").distinct(), plan).distinct()
-            low = spots.join(counts, "pos").groupBy("item").agg(F.min("cnt").alias("low"))  # an item passes w if its least tally does
-            judged = s.join(low, "item").join(sup, "item").join(F.broadcast(grid), F.lit(True))
-            site = judged.groupBy("w", "site").agg(F.count_if(F.col("support") < F.col("w")).alias("non_quorum"), F.count_if((F.col("support") < F.col("w")) & (F.col("low") >= F.col("w"))).alias("wrong"), F.count_if((F.col("support") >= F.col("w")) & (F.col("low") < F.col("w"))).alias("missed"))
-            ratio = F.try_divide(F.col("wrong").cast("double"), F.col("non_quorum"))
-            out.append(site.groupBy("w").agg(F.avg(ratio).alias("mean_error"), F.max(ratio).alias("worst_error"), F.sum("missed").alias("misses")).select("w", F.lit(float(bits)).alias("bits_per_item"), F.lit(seed).alias("seed"), F.lit(plan.k).alias("k"), "mean_error", "worst_error", "misses"))
-    return _all(out)
-
-
-def classic_vs_tuned(s: DataFrame, ws: Iterable[int], bits_per_item: Iterable[float] = (15, 30), seeds: Iterable[int] = (0,), k_rule: str = "ceil") -> DataFrame:
-    known = protocol.handshake(s)
-    out = []
-    for w in ws:
-        for bits in bits_per_item:
-            for seed in seeds:
-                out.append(_row(protocol.classic_quorum(s, w, bits, known=known, seed=seed), bits_per_item=float(bits), seed=seed))
-                out.append(_row(protocol.tuned_quorum(s, w, bits_per_item=bits, k_rule=k_rule, known=known, seed=seed), bits_per_item=float(bits), seed=seed))
-    return _all(out)
+def _grid(methods: Iterable[str], ws: Iterable[int], goal: str, values: Iterable[float], seeds: Iterable[int]) -> list[Run]:
+    return [Run(m, w, goal, float(v), s) for m in methods for w in ws for v in values for s in seeds]
+
+
+def sweep(s: DataFrame, runs: list[Run], family: str = "xxhash", k_rule: str | None = None, known: protocol.SiteSizes | None = None) -> DataFrame:
+    """(method, w, goal, value, seed, m, k, error_bound, mean_error, worst_error, misses, bits_up, bits_down): all runs in one plan.
+
+    Runs that share m, k and seed share filters. For each distinct item and filter the least tally over the item's
+    positions decides every quorum at once, so what grows with the data is one pass a filter; the quorums meet only
+    histograms of at most (number of sites)^3 rows. Sightings are read twice: pass a stored table.
+    """
+    spark = s.sparkSession
+    known = known or protocol.handshake(s)
+    plans = [r.plan(known.a, known.n_max, family, **({"k_rule": k_rule} if k_rule and r.method == "tuned" else {})) for r in runs]
+    shapes = sorted({(p.m, p.k, p.seed) for p in plans})
+    number = {shape: i for i, shape in enumerate(shapes)}
+    table = spark.createDataFrame([(number[p.m, p.k, p.seed], r.method, r.w, r.goal, r.value, r.seed, p.m, p.k, float(p.error_bound), p.compressed) for r, p in zip(runs, plans)], "f int, method string, w int, goal string, value double, seed int, m long, k int, error_bound double, compressed boolean")
+    spots = F.broadcast(spark.createDataFrame([(i, m, seed, j) for (m, k, seed), i in number.items() for j in range(k)], "f int, _m long, _seed int, _j int"))  # a row for each hash function of each filter
+    items = s.groupBy("item").agg(F.count("*").alias("support"))
+    at = position(F.col("item"), F.col("_j"), F.col("_m"), family, F.col("_seed")).cast("long")
+    bits = s.join(spots, F.lit(True)).select("f", at.alias("pos"), "site").distinct()
+    tally = bits.groupBy("f", "pos").agg(F.count("*").alias("cnt"))
+    low = items.join(spots, F.lit(True)).select("f", "item", "support", at.alias("pos")).join(tally, ["f", "pos"]).groupBy("f", "item").agg(F.min("cnt").alias("low"), F.first("support").alias("support"))
+    judged = s.join(low, "item").groupBy("f", "site", "support", "low").agg(F.count("*").alias("n"))
+    ones = bits.join(tally, ["f", "pos"]).groupBy("f", "site", "cnt").agg(F.count("*").alias("n"))
+
+    plan = F.broadcast(table)  # a row for each run
+    own, truth, said = ["method", "w", "goal", "value", "seed"], F.col("support") >= F.col("w"), F.col("low") >= F.col("w")
+    count = lambda c: F.sum(F.when(c, F.col("n")).otherwise(0))
+    site = judged.join(plan, "f").groupBy(*own, "m", "k", "error_bound", "site").agg(count(~truth).alias("others"), count(~truth & said).alias("wrong"), count(truth & ~said).alias("missed"))
+    ratio = F.try_divide(F.col("wrong").cast("double"), F.col("others"))
+    errors = site.groupBy(*own, "m", "k", "error_bound").agg(F.avg(ratio).alias("mean_error"), F.max(ratio).alias("worst_error"), F.sum("missed").alias("misses"))
+    sent = ones.join(plan, "f").groupBy(*own, F.col("m").alias("_m"), "compressed", "site").agg(F.sum("n").alias("u"), count(F.col("cnt") >= F.col("w")).alias("d"))
+    wire = lambda c: F.when(F.col("compressed"), F.col("_m") * binary_entropy(F.col(c) / F.col("_m").cast("double"))).otherwise(F.col("_m").cast("double"))
+    traffic = sent.groupBy(*own).agg(F.sum(wire("u")).alias("bits_up"), F.sum(wire("d")).alias("bits_down"))
+    return errors.join(traffic, own).select(*own, "m", "k", "error_bound", "mean_error", "worst_error", "misses", "bits_up", "bits_down")
+
+
+def over_seeds(results: DataFrame) -> DataFrame:
+    """Mean, least and greatest of the measures over repetitions, the theoretical bound beside them."""
+    measured = [f(c).alias(f"{name}_{c}") for c in ("mean_error", "worst_error") for name, f in (("avg", F.avg), ("min", F.min), ("max", F.max))]
+    return results.groupBy("method", "w", "goal", "value").agg(F.count("*").alias("runs"), F.max("error_bound").alias("error_bound"), *measured, F.sum("misses").alias("misses"), F.avg("bits_up").alias("bits_up"), F.avg("bits_down").alias("bits_down"))
+
+
+def classic_by_quorum(s: DataFrame, ws: Iterable[int] = range(2, 11), bits_per_item: Iterable[float] = (8, 15), seeds: Iterable[int] = (0,), family: str = "xxhash") -> DataFrame:
+    """Textbook filters for every quorum; all quorums of a size and seed share one tally."""
+    return sweep(s, _grid(("classic",), ws, "bits_per_item", bits_per_item, seeds), family)
+
+
+def classic_vs_tuned(s: DataFrame, ws: Iterable[int] = range(2, 11), bits_per_item: Iterable[float] = (15, 30), seeds: Iterable[int] = (0,), k_rule: str = "ceil", family: str = "xxhash") -> DataFrame:
+    return sweep(s, _grid(("classic", "tuned"), ws, "bits_per_item", bits_per_item, seeds), family, k_rule)
 
 
 def by_budget(s: DataFrame, ws: Iterable[int] = (3, 8), budgets: Iterable[float] = (8, 10, 12, 15), methods: Iterable[str] = ("classic", "tuned", "sparse"), seeds: Iterable[int] = (0,), family: str = "xxhash") -> DataFrame:
     """Errors and traffic under a per-filter budget, in bits an item of the largest site."""
-    known = protocol.handshake(s)
-    return _all([_row(protocol.filter_quorum(s, w, method, bits_per_item=z, known=known, seed=seed, family=family), bits_per_item=float(z), seed=seed) for w in ws for z in budgets for method in methods for seed in seeds])
+    return sweep(s, _grid(methods, ws, "bits_per_item", budgets, seeds), family)
 
 
-def by_sites(make: Callable[[int], DataFrame], site_counts: Iterable[int] = (10, 20, 40), ws: Iterable[int] = (3, 8), budgets: Iterable[float] = (10,), seeds: Iterable[int] = (0,)) -> DataFrame:
+def by_sites(make: Callable[[int], DataFrame], site_counts: Iterable[int] = (10, 20, 40), ws: Iterable[int] = (3, 8), budgets: Iterable[float] = (8, 10, 12, 15), seeds: Iterable[int] = (0,), family: str = "xxhash") -> DataFrame:
     """Compressed filters for more and more sites."""
-    out = []
-    for a in site_counts:
-        s = make(a)
-        known = protocol.handshake(s)
-        out += [_row(protocol.sparse_quorum(s, w, bits_per_item=z, known=known, seed=seed), a=a, bits_per_item=float(z), seed=seed) for w in ws for z in budgets for seed in seeds]
-    return _all(out)
+    return reduce(DataFrame.unionByName, [sweep(make(a), _grid(("sparse",), ws, "bits_per_item", budgets, seeds), family).withColumn("a", F.lit(a)) for a in site_counts])
 
 
 def by_cap(s: DataFrame, ws: Iterable[int] = (3, 8), caps: Iterable[float] = (0.005, 0.01, 0.02, 0.03, 0.05), methods: Iterable[str] = ("tuned", "sparse"), seeds: Iterable[int] = (0,), family: str = "xxhash") -> DataFrame:
     """Errors and traffic under an error cap."""
-    known = protocol.handshake(s)
-    return _all([_row(protocol.filter_quorum(s, w, method, error=e, known=known, seed=seed, family=family), cap=float(e), seed=seed) for w in ws for e in caps for method in methods for seed in seeds])
+    return sweep(s, _grid(methods, ws, "error", caps, seeds), family)
+
+
+def _row(result: Result, **labels) -> DataFrame:
+    cost = measures.traffic(result).agg(F.sum("bits_up").alias("bits_up"), F.sum("bits_down").alias("bits_down"))
+    own = {"method": result.method, "w": result.w, **labels, "m": result.plan.m, "k": result.plan.k, "error_bound": float(result.plan.error_bound)}
+    return measures.summary(result).crossJoin(cost).select(*(F.lit(v).alias(k) for k, v in own.items()), "mean_error", "worst_error", "misses", "bits_up", "bits_down")
+
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, parts)
+
+
+#: The worked example: positions of the items, and which site holds which.
+EXAMPLE_SPOTS = {"e1": (2, 5), "e2": (1, 5), "e3": (2, 7), "e4": (4, 7)}
+EXAMPLE_HELD = (("s1", "e1"), ("s2", "e1"), ("s1", "e2"), ("s2", "e3"), ("s3", "e4"))
+
+
+def worked_example(spark: SparkSession) -> DataFrame:
+    """(site, item, true, reported) of three sites with forced positions and a quorum of 2: the second site reports one
+    wrong item, and the master has a bit that only noise set."""
+    rows = spark.createDataFrame([(s, e, p) for s, e in EXAMPLE_HELD for p in EXAMPLE_SPOTS[e]], "site string, item string, pos bigint")
+    bits = rows.select("site", "pos").distinct()
+    replies = filters.replies(bits, filters.master(filters.tally(bits), 2))
+    said = rows.join(replies.withColumn("hit", F.lit(1)), ["site", "pos"], "left").groupBy("site", "item").agg((F.count("*") == F.count("hit")).alias("reported"))
+    support = rows.groupBy("item").agg((F.count_distinct("site") >= 2).alias("true"))
+    return said.join(support, "item").select("site", "item", "true", "reported")
 
 
 def unanimous_equivalence(s: DataFrame, bits_per_item: float = 15) -> DataFrame:
@@ -84,20 +132,20 @@ def unanimous_equivalence(s: DataFrame, bits_per_item: float = 15) -> DataFrame:
     return general.reported.exceptAll(special.reported).unionByName(special.reported.exceptAll(general.reported))
 
 
-def ablate(s: DataFrame, w: int, over: str) -> DataFrame:
+def ablate(s: DataFrame, w: int, over: str, family: str = "xxhash") -> DataFrame:
     """One thing varied: ``k`` of compressed filters, ``rounding`` rules of tuned ones, or the hash ``family``."""
     known = protocol.handshake(s)
     if over == "k":
-        return _all([_row(protocol.filter_quorum(s, w, "sparse", bits_per_item=10, k=k, known=known), choice=str(k)) for k in (1, 2, 3)])
+        return _all([_row(protocol.filter_quorum(s, w, "sparse", bits_per_item=10, k=k, known=known, family=family), choice=str(k)) for k in (1, 2, 3)])
     if over == "rounding":
-        budget = [_row(protocol.tuned_quorum(s, w, bits_per_item=15, k_rule=r, known=known), choice=r) for r in ("ceil", "best")]
-        return _all(budget + [_row(protocol.tuned_quorum(s, w, error=0.01, k_rule=r, known=known), choice=r) for r in ("floor", "safe")])
+        budget = [_row(protocol.tuned_quorum(s, w, bits_per_item=15, k_rule=r, known=known, family=family), choice=r) for r in ("ceil", "best")]
+        return _all(budget + [_row(protocol.tuned_quorum(s, w, error=0.01, k_rule=r, known=known, family=family), choice=r) for r in ("floor", "safe")])
     if over == "family":
-        return _all([_row(protocol.sparse_quorum(s, w, error=0.03, family=f, known=known), choice=f) for f in ("xxhash", "portable_md5", "double")])
+        return _all([_row(protocol.tuned_quorum(s, w, bits_per_item=30, family=f, known=known), choice=f) for f in ("xxhash", "portable_md5", "double")])  # several hash functions: with one, all families draw one number
     if over == "codec":
         from quorate.operators import codec
 
-        r = protocol.sparse_quorum(s, w, error=0.03, known=known)
+        r = protocol.sparse_quorum(s, w, error=0.03, known=known, family=family)
         parts = {"rice": codec.packed_bits(r.packed()), "entropy": codec.entropy_bits(r.site_filters, r.plan.m), "deflate": codec.deflate_bits(r.site_filters, r.plan.m)}
         return _all([b.agg(F.sum("bits").alias("bits_up")).select(F.lit(c).alias("choice"), "bits_up") for c, b in parts.items()])
     if over == "layout":

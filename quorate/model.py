@@ -1,4 +1,4 @@
-"""Data model: sightings and the declared schemas of everything derived from them."""
+"""Data model: sightings, the distinct (site, item) pairs that every method starts from."""
 
 from __future__ import annotations
 
@@ -6,16 +6,6 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-SIGHTINGS = "site string, item string"
-SITES = "site string, n_items bigint"
-POSITIONS = "site string, pos bigint"
-COUNTING = "site string, pos bigint, cnt int"
-TALLY = "pos bigint, cnt bigint"
-BLOCKS = "site string, block bigint, bits binary"
-PACKED = "site string, block bigint, n_set int, rice int, payload binary"
-MEASURES = "method string, site string, seed bigint, non_quorum bigint, wrong bigint, missed bigint, bits_up double, bits_down double"
-
-
 def _as_item(df: DataFrame, c: Column | str) -> Column:
     column = F.col(c) if isinstance(c, str) else c
     kind = df.select(column.alias("c")).schema["c"].dataType
@@ -39,10 +29,3 @@ def dropped(df: DataFrame, site: Column | str, item: Column | str) -> DataFrame:
     rows = df.select(_as_item(df, site).alias("site"), _as_item(df, item).alias("item"))
     whole = F.col("site").isNotNull() & F.col("item").isNotNull()
     return rows.agg(F.count_if(~whole).alias("nulls"), (F.count_if(whole) - F.count_distinct(F.when(whole, F.struct("site", "item")))).alias("repeats"))
-
-
-def require(df: DataFrame, *names: str) -> DataFrame:
-    missing = [n for n in names if n not in df.columns]
-    if missing:
-        raise ValueError(f"columns {missing} are missing from {df.columns}")
-    return df

@@ -37,18 +37,23 @@ def rice_pack(gaps: np.ndarray) -> tuple[int, bytes]:
 
 
 def rice_unpack(n: int, r: int, payload: bytes) -> np.ndarray:
+    """The n gaps. The stop bit of each is the first zero after the one before it and its r low bits; following these
+    links from the first stop is done by doubling, for all gaps at once."""
+    if not n:
+        return np.empty(0, np.int64)
     bits = np.unpackbits(np.frombuffer(payload, np.uint8))
     zeros = np.flatnonzero(bits == 0)
-    out = np.empty(n, np.int64)
-    at, k = 0, 0
-    weights = 1 << np.arange(r - 1, -1, -1, dtype=np.int64)
-    for i in range(n):
-        k = int(np.searchsorted(zeros, at)) if k < len(zeros) and zeros[k] < at else k
-        stop = int(zeros[k])
-        low = int(bits[stop + 1 : stop + 1 + r] @ weights) if r else 0
-        out[i] = ((stop - at) << r) | low
-        at = stop + 1 + r
-    return out
+    step = np.append(np.minimum(np.searchsorted(zeros, zeros + 1 + r), len(zeros) - 1), len(zeros) - 1)
+    stops = np.zeros(1, np.int64)
+    while len(stops) < n:
+        stops = np.concatenate([stops, step[stops]])  # the links now lead as many gaps on as there are stops
+        step = step[step]
+    at = zeros[stops[:n]]
+    begin = np.concatenate(([0], at[:-1] + 1 + r))
+    low = np.zeros(n, np.int64)
+    for b in range(r):
+        low = (low << 1) | bits[at + 1 + b]
+    return ((at - begin) << r) | low
 
 
 def pack(filters: DataFrame, m: int, n_max: int, k: int = 1) -> DataFrame:

@@ -67,10 +67,9 @@ def lookup(s: DataFrame, top: DataFrame, plan: FilterPlan) -> DataFrame:
     """
     if plan.k == 1:
         return hashed(s, plan).join(top, "pos", "left_semi").select("site", "item")
-    spots = hashed(s.select("item").distinct(), plan).distinct()
-    wanted = spots.groupBy("item").agg(F.count("*").alias("spots"))
-    hits = spots.join(top, "pos", "left_semi").groupBy("item").agg(F.count("*").alias("hits"))
-    good = wanted.join(hits, "item").where("hits = spots").select("item")
+    spots = hashed(s.select("item").distinct(), plan)
+    marked = spots.join(top.select("pos", F.lit(1).alias("hit")), "pos", "left")
+    good = marked.groupBy("item").agg((F.count("*") == F.count("hit")).alias("all")).where("all").select("item")
     return s.join(good, "item", "left_semi").select("site", "item")
 
 

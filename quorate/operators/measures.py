@@ -30,7 +30,9 @@ def site_error(result, truth: DataFrame | None = None) -> DataFrame:
 
 def summary(result, truth: DataFrame | None = None) -> DataFrame:
     """One row: worst and mean site error, sites left out of them, misses, reported pairs, precision."""
-    s = site_error(result, truth)
+    truth = exact.quorum_sets(result.sightings, result.w) if truth is None else truth
+    s = site_error(result, truth).join(exact.site_sizes(result.reported).withColumnRenamed("n_items", "reported"), "site", "left")
+    reported = F.coalesce(F.sum("reported"), F.lit(0))
     return s.agg(
         F.max("error").alias("worst_error"),
         F.avg("error").alias("mean_error"),
@@ -38,6 +40,8 @@ def summary(result, truth: DataFrame | None = None) -> DataFrame:
         F.sum("missed").alias("misses"),
         F.sum("wrong").alias("wrong"),
         F.sum("non_quorum").alias("non_quorum"),
+        reported.alias("reported"),
+        F.when(reported > 0, 1 - F.sum("wrong") / reported).alias("precision"),
     )
 
 
@@ -84,20 +88,77 @@ def _entropy(ones: Column, m: int) -> Column:
     return F.lit(float(m)) * binary_entropy(ones / F.lit(float(m)))
 
 
+def _raw_traffic(up: DataFrame, down: DataFrame, id_bits: int) -> DataFrame:
+    sent = exact.site_sizes(up).select("site", (F.col("n_items") * float(id_bits)).alias("bits_up"))
+    back = exact.site_sizes(down).select("site", (F.col("n_items") * float(id_bits)).alias("bits_down"))
+    return sent.join(back, "site", "left").select("site", "bits_up", F.coalesce("bits_down", F.lit(0.0)).alias("bits_down"))
+
+
 def traffic(result, id_bits: int = 64) -> DataFrame:
-    """(site, bits_up, bits_down) at the merger: items, whole filters, or filters at the entropy limit."""
-    if result.plan is None or result.answer is not None and result.method.startswith("exact"):
-        up = exact.site_sizes(result.sightings).select("site", (F.col("n_items") * float(id_bits)).alias("bits_up"))
-        down = exact.site_sizes(result.reported).select("site", (F.col("n_items") * float(id_bits)).alias("bits_down"))
-        return up.join(down, "site", "left").select("site", "bits_up", F.coalesce("bits_down", F.lit(0.0)).alias("bits_down"))
-    if not result.plan.compressed:
-        return exact.site_sizes(result.sightings).select("site", F.lit(float(result.plan.m)).alias("bits_up"), F.lit(float(result.plan.m)).alias("bits_down"))
+    """(site, bits_up, bits_down) at the merger, by what the method sends.
+
+    Raw items; whole filters, or filters at the entropy limit; counting filters up and plain filters down; a filter
+    pass and then the raw survivors; nothing at all for a quorum of 1.
+    """
+    sites = exact.site_sizes(result.sightings).select("site")
+    if result.w == 1:
+        return sites.select("site", F.lit(0.0).alias("bits_up"), F.lit(0.0).alias("bits_down"))
+    if result.inner is not None:
+        first = traffic(result.inner, id_bits)
+        second = _raw_traffic(result.inner.reported, result.reported, id_bits).withColumnsRenamed({"bits_up": "more_up", "bits_down": "more_down"})
+        both = first.join(second, "site", "left")
+        return both.select("site", (F.col("bits_up") + F.coalesce("more_up", F.lit(0.0))).alias("bits_up"), (F.col("bits_down") + F.coalesce("more_down", F.lit(0.0))).alias("bits_down"))
+    if result.plan is None:
+        return _raw_traffic(result.sightings, result.reported, id_bits)
     m = result.plan.m
+    if result.method == "counting":
+        return counting_bits(result.sightings, result.plan).select("site", "bits_up", F.lit(float(m)).alias("bits_down"))
+    if not result.plan.compressed:
+        return sites.select("site", F.lit(float(m)).alias("bits_up"), F.lit(float(m)).alias("bits_down"))
     up = result.site_filters.groupBy("site").agg(F.count("*").alias("u"))
     down = result.replies.groupBy("site").agg(F.count("*").alias("d"))
     return up.join(down, "site", "left").select("site", _entropy(F.col("u"), m).alias("bits_up"), F.coalesce(_entropy(F.col("d"), m), F.lit(0.0)).alias("bits_down"))
 
 
+def filter_traffic(result) -> DataFrame:
+    """(direction, most, average, bound): bits of one filter over sites, each direction apart, against the plan's bound."""
+    bound = float(result.plan.z if result.plan.compressed and result.plan.z else result.plan.m)
+    long = traffic(result).unpivot("site", ["bits_up", "bits_down"], "direction", "bits")
+    return long.groupBy("direction").agg(F.max("bits").alias("most"), F.avg("bits").alias("average")).withColumn("bound", F.lit(bound))
+
+
+def compression(result) -> DataFrame:
+    """(site, fill_up, ratio_up, fill_down, ratio_down): packed bits for each filter bit, by sparsity, up and down."""
+    from quorate.operators import codec
+
+    m = float(result.plan.m)
+
+    def side(rows: DataFrame, name: str) -> DataFrame:
+        packed = codec.packed_bits(codec.pack(rows, result.plan.m, result.plan.n_max, result.plan.k))
+        ones = rows.groupBy("site").agg((F.count("*") / m).alias(f"fill_{name}"))
+        return ones.join(packed, "site").select("site", f"fill_{name}", (F.col("bits") / m).alias(f"ratio_{name}"), F.col("bits").alias(f"bits_{name}"))
+
+    return side(result.site_filters, "up").join(side(result.replies, "down"), "site", "left")
+
+
+def reply_excess(result) -> DataFrame:
+    """(site, ones_up, ones_down) where a reply has more ones than the site's own filter; must be empty."""
+    up = result.site_filters.groupBy("site").agg(F.count("*").alias("ones_up"))
+    down = result.replies.groupBy("site").agg(F.count("*").alias("ones_down"))
+    return up.join(down, "site", "full_outer").where("coalesce(ones_down, 0) > coalesce(ones_up, 0)")
+
+
+def fills(result) -> DataFrame:
+    """(kind, site, ones, fill, expected): site, master and reply filters; ``expected`` is 1 - p of a site's own size."""
+    m, k = result.plan.m, result.plan.k
+    sizes = exact.site_sizes(result.sightings)
+    expected = 1 - F.exp(-F.lit(float(k)) * F.col("n_items") / F.lit(float(m)))
+    own = fill(result.site_filters, m).join(sizes, "site").select(F.lit("site").alias("kind"), "site", "ones", "fill", expected.alias("expected"))
+    back = fill(result.replies, m).select(F.lit("reply").alias("kind"), "site", "ones", "fill", F.lit(None).cast("double").alias("expected"))
+    top = fill(result.master, m, by_site=False).select(F.lit("master").alias("kind"), F.lit("").alias("site"), "ones", "fill", F.lit(None).cast("double").alias("expected"))
+    return own.unionByName(back).unionByName(top)
+
+
 def counting_bits(s: DataFrame, plan) -> DataFrame:
     """(site, bits_up) of counting filters whose counters hold the largest value of all."""
     c = filters.counting_filters(s, plan)
@@ -106,7 +167,7 @@ def counting_bits(s: DataFrame, plan) -> DataFrame:
 
 
 def hash_evaluations(result) -> DataFrame:
-    """(site, evaluations): k for each item built and k for each item looked up."""
+    """(site, evaluations): k for each item built and k for each item looked up; the merger makes none."""
     return exact.site_sizes(result.sightings).select("site", (F.col("n_items") * 2 * (result.plan.k if result.plan else 0)).alias("evaluations"))
 
 
@@ -115,7 +176,11 @@ def handshake_bits(a: int, size_bits: int = 64, parameters: int = 3) -> int:
     return a * size_bits * (1 + parameters)
 
 
-ROUNDS = {"exact": 1, "classic": 1, "tuned": 1, "sparse": 1, "unanimous": 1, "counting": 1}
+def rounds(method: str, a: int) -> int:
+    """Message rounds: one through a merger (two with a raw second pass), halving rounds between peers, none for w = 1."""
+    if method == "peer":
+        return max(0, (a - 1).bit_length())
+    return 0 if method == "identity" else 2 if method.startswith("exact_after") else 1
 
 
 def error_by_support(result) -> DataFrame:

@@ -12,6 +12,7 @@ from functools import cached_property
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from quorate import runtime
 from quorate.operators import codec, exact, filters
 from quorate.plans.params import FilterPlan, make_plan, slack
 from quorate.plans.planner import choose
@@ -48,6 +49,8 @@ class Result:
     method: str
     plan: FilterPlan | None = None
     answer: DataFrame | None = None
+    inner: Result | None = None  # the filter pass before an exact answer
+    known: SiteSizes | None = None
 
     @cached_property
     def site_filters(self) -> DataFrame:
@@ -92,19 +95,22 @@ class Result:
         return own + "\n" + self.reported._jdf.queryExecution().explainString(self.reported.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
 
 
-def exact_exchange(s: DataFrame, w: int) -> Result:
-    """Every site ships its items; the merger counts and ships the answers back."""
+def exact_exchange(s: DataFrame, w: int, sites: list[str] | None = None) -> Result:
+    """Every site ships its items; the merger counts and ships the answers back. Empty ``sites`` change no answer."""
+    if sites is not None:
+        slack(max(1, handshake(s, sites).a), w)
     return Result(s, w, "exact", answer=exact.quorum_sets(s, w))
 
 
 def filter_quorum(s: DataFrame, w: int, method: str, *, known: SiteSizes | None = None, sites: list[str] | None = None, **goal) -> Result:
     """``classic``, ``tuned`` or ``sparse`` filters; see ``make_plan`` for the goals. A quorum of 1 needs no filter."""
+    s = runtime.stored(s)  # sites are read again for the lookup
     known = known or handshake(s, sites)
     slack(max(1, known.a), w)
     if w == 1:
-        return Result(s, w, method, answer=s)
+        return Result(s, w, method, answer=s, known=known)
     plan = make_plan(method, known.a, known.n_max, w, **goal)
-    return Result(s, w, method, plan)
+    return Result(s, w, method, plan, known=known)
 
 
 def classic_quorum(s: DataFrame, w: int, bits_per_item: float = 8, k: int | None = None, **more) -> Result:
@@ -119,10 +125,11 @@ def sparse_quorum(s: DataFrame, w: int, **goal) -> Result:
     return filter_quorum(s, w, "sparse", **goal)
 
 
-def unanimous(s: DataFrame, plan: FilterPlan | None = None, **goal) -> Result:
-    """Items of all sites: the master is the AND of all filters."""
+def unanimous(s: DataFrame, plan: FilterPlan | None = None, *, sites: list[str] | None = None, **goal) -> Result:
+    """Items of all sites, empty ones included: the master is the AND of all filters."""
+    s = runtime.stored(s)
     if plan is None:
-        known = handshake(s)
+        known = handshake(s, sites)
         plan = make_plan("unanimous", known.a, known.n_max, known.a, **(goal or {"error": 0.01}))
     out = Result(s, plan.a, "unanimous", plan)
     out.__dict__["master"] = filters.tally(out.site_filters).where(F.col("cnt") == plan.a).select("pos")
@@ -140,16 +147,17 @@ def counting_exchange(s: DataFrame, w: int, plan: FilterPlan) -> Result:
 def exact_after_filter(inner: Result) -> Result:
     """Only what a filter method reports travels raw. An item survives at all of its sites or at none, so counting
     survivors gives its true support."""
-    return Result(inner.sightings, inner.w, f"exact_after_{inner.method}", answer=exact.quorum_sets(inner.reported, inner.w))
+    return Result(inner.sightings, inner.w, f"exact_after_{inner.method}", answer=exact.quorum_sets(runtime.stored(inner.reported), inner.w), inner=inner, known=inner.known)
 
 
-def auto_quorum(s: DataFrame, w: int, *, error: float | None = None, bits_per_item: float | None = None, id_bits: int = 64, **more) -> Result:
-    """The cheapest method that meets the goal, by the planner's prices."""
-    known = handshake(s)
-    best = choose(list(known.sizes.values()), w, error=error, bits_per_item=bits_per_item, id_bits=id_bits)[0]
+def auto_quorum(s: DataFrame, w: int, *, sites: list[str] | None = None, id_bits: int = 64, **goal) -> Result:
+    """The cheapest method that meets the goal, by the planner's prices; the goal and any k are part of its plans."""
+    s = runtime.stored(s)
+    known = handshake(s, sites)
+    best = choose([*known.sizes.values(), *[0] * known.empty], w, id_bits=id_bits, **goal)[0]
     if best.plan is None:
-        return Result(s, w, best.method, answer=s if w == 1 else exact.quorum_sets(s, w))
-    return Result(s, w, best.method, best.plan.with_(**more))
+        return Result(s, w, best.method, answer=s if w == 1 else exact.quorum_sets(s, w), known=known)
+    return Result(s, w, best.method, best.plan, known=known)
 
 
 def peer_intersection(s: DataFrame) -> tuple[DataFrame, int]:

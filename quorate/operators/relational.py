@@ -14,7 +14,7 @@ from quorate.sources.tables import WORKLOADS
 _S = {k: f"with s as ({w.sightings_sql})" for k, w in WORKLOADS.items()}
 _SUPPORT = ", sup as (select item, count(*) support from s group by item)"
 
-Query = tuple[Callable[[SparkSession, str], DataFrame], str]
+Query = tuple[Callable[[SparkSession, str], DataFrame], str | None]
 QUERIES: dict[str, Query] = {}
 
 
@@ -162,3 +162,114 @@ def _scalar(spark, d):
 def _scalars(spark, d):
     o = load(spark, d, "orders")
     return o.select("o_orderkey", F.upper("o_orderpriority").alias("p"), F.year("o_orderdate").alias("y"), F.date_trunc("month", "o_orderdate").cast("date").alias("mo"), F.md5(F.col("o_orderkey").cast("string")).alias("h"), F.pmod("o_orderkey", F.lit(7)).cast("bigint").alias("r"), F.ceil(F.ln(F.col("o_orderkey") + 1)).cast("bigint").alias("lg"))
+
+
+@_query("rel_join_hints", "select o_orderpriority, count(*) lines, round(sum(l_quantity), 2)::double quantity from lineitem join orders on l_orderkey = o_orderkey group by o_orderpriority")
+def _hints(spark, d):
+    lines = load(spark, d, "lineitem").select("l_orderkey", "l_quantity")
+    orders = load(spark, d, "orders").select("o_orderkey", "o_orderpriority")
+    joined = lines.join(orders.hint("shuffle_hash"), F.col("l_orderkey") == F.col("o_orderkey"))
+    return joined.groupBy("o_orderpriority").agg(F.count("*").alias("lines"), F.round(F.sum("l_quantity"), 2).cast("double").alias("quantity"))
+
+
+@_query("rel_merge_hint", "select c_custkey, count(o_orderkey) orders from customer left join orders on c_custkey = o_custkey group by c_custkey")
+def _merge(spark, d):
+    customers, orders = load(spark, d, "customer").select("c_custkey"), load(spark, d, "orders").select("o_custkey", "o_orderkey")
+    return customers.join(orders.hint("merge"), F.col("c_custkey") == F.col("o_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("orders"))
+
+
+@_query("rel_percentiles", _S["word10"] + _SUPPORT + " select quantile_disc(support, 0.5)::bigint median, quantile_disc(support, 0.9)::bigint p90, quantile_disc(support, 0.99)::bigint p99, max(support) most from sup")
+def _percentiles(spark, d):
+    counts = exact.support(WORKLOADS["word10"](spark, d)).groupBy("support").agg(F.count("*").alias("n"))  # one row a support first
+    p = lambda q: F.expr(f"percentile_disc({q}) within group (order by support)").cast("bigint")
+    rows = counts.select("support", F.explode(F.sequence(F.lit(1), F.col("n"))).alias("i"))
+    return rows.agg(p(0.5).alias("median"), p(0.9).alias("p90"), p(0.99).alias("p99"), F.max("support").alias("most"))
+
+
+@_query("rel_histogram", "select least(n_chars // 1000, 9)::bigint bucket, count(*) docs, min(n_chars)::bigint low, max(n_chars)::bigint high from documents group by 1")
+def _histogram(spark, d):
+    bucket = F.least(F.floor(F.col("n_chars") / 1000), F.lit(9)).cast("bigint")
+    return load(spark, d, "documents").groupBy(bucket.alias("bucket")).agg(F.count("*").alias("docs"), F.min("n_chars").cast("bigint").alias("low"), F.max("n_chars").cast("bigint").alias("high"))
+
+
+@_query("rel_window_tally", _S["cust"] + " select site, item, support from (select site, item, count(*) over (partition by item) support from s) q where support >= 4")
+def _window_tally(spark, d):
+    """Tally, threshold and reply in one shuffle: a count over each item's own rows, of which there are at most a."""
+    s = WORKLOADS["cust"](spark, d)
+    return s.withColumn("support", F.count("*").over(Window.partitionBy("item"))).where("support >= 4")
+
+
+@_query("rel_site_ranks", _S["word10"] + ", n as (select site, count(*) n from s group by site) select site, round(percent_rank() over (order by n), 9) pr, round(cume_dist() over (order by n), 9) cd, lead(n) over (order by n, site) nxt, last_value(site) over (order by n, site rows between unbounded preceding and unbounded following) most, nth_value(site, 2) over (order by n, site rows between unbounded preceding and unbounded following) second from n")
+def _site_ranks(spark, d):
+    n = WORKLOADS["word10"](spark, d).groupBy("site").agg(F.count("*").alias("n"))  # a rows
+    by, tie = Window.orderBy("n"), Window.orderBy("n", "site")
+    whole = tie.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return n.select("site", F.round(F.percent_rank().over(by), 9).alias("pr"), F.round(F.cume_dist().over(by), 9).alias("cd"), F.lead("n").over(tie).alias("nxt"), F.last("site").over(whole).alias("most"), F.nth_value("site", 2).over(whole).alias("second"))
+
+
+@_query("rel_except_all", "select o_custkey k from orders except all select c_custkey from customer")
+def _except_all(spark, d):
+    return load(spark, d, "orders").select(F.col("o_custkey").alias("k")).exceptAll(load(spark, d, "customer").select("c_custkey"))
+
+
+@_query("rel_intersect_all", "select l_partkey k from lineitem intersect all select l_suppkey from lineitem")
+def _intersect_all(spark, d):
+    lines = load(spark, d, "lineitem")
+    return lines.select(F.col("l_partkey").alias("k")).intersectAll(lines.select("l_suppkey"))
+
+
+@_query("rel_hashed_sample", "select item, count(*) support from (" + WORKLOADS["word10"].sightings_sql + ") s where ('0x' || substr(md5(item), 1, 8))::bigint % 100 < 10 group by item")
+def _sample(spark, d):
+    """A tenth of the items, each with all its sites, so that supports stay exact: for estimates, never for answers."""
+    s = WORKLOADS["word10"](spark, d)
+    draw = F.conv(F.substring(F.md5(F.col("item").cast("binary")), 1, 8), 16, 10).cast("bigint") % 100
+    return exact.support(s.where(draw < 10))
+
+
+@_query("rel_exists", "select c_custkey from customer c where exists (select 1 from orders o where o.o_custkey = c.c_custkey and o.o_orderpriority = '1-URGENT') and c_custkey not in (select o_custkey from orders where o_orderpriority = '5-LOW' and o_custkey is not null)")
+def _exists(spark, d):
+    customer, orders = load(spark, d, "customer").select("c_custkey"), load(spark, d, "orders").select(F.col("o_custkey").alias("c_custkey"), "o_orderpriority")
+    urgent, low = orders.where("o_orderpriority = '1-URGENT'"), orders.where("o_orderpriority = '5-LOW'")
+    return customer.join(urgent, "c_custkey", "left_semi").join(low, "c_custkey", "left_anti")
+
+
+@_query("rel_text_functions", "select page_id, regexp_extract(url, '^https?://([^/?#]+)', 1) host, upper(substr(url, 1, 5)) head, length(url)::bigint n, replace(translate(url, ':/', '__'), '_', '') flat, regexp_replace(url, '[0-9]+', '#', 'g') masked, trim('  ' || page_id::varchar || ' ') t from pages")
+def _texts(spark, d):
+    url = F.col("url")
+    return load(spark, d, "pages").select("page_id", F.regexp_extract(url, "^https?://([^/?#]+)", 1).alias("host"), F.upper(F.substring(url, 1, 5)).alias("head"), F.length(url).cast("bigint").alias("n"), F.replace(F.translate(url, ":/", "__"), F.lit("_"), F.lit("")).alias("flat"), F.regexp_replace(url, "[0-9]+", "#").alias("masked"), F.trim(F.concat(F.lit("  "), F.col("page_id").cast("string"), F.lit(" "))).alias("t"))
+
+
+@_query("rel_array_functions", "select label, count(*) rows, sum(len(embedding))::bigint cells, count(*) filter (len(list_filter(embedding[1:12], lambda x: x >= 0)) >= 6) mostly_up, count(*) filter (len(list_filter(embedding, lambda x: x > 0)) > 0) any_up from embeddings group by label")
+def _arrays(spark, d):
+    e = F.col("embedding")
+    return load(spark, d, "embeddings").groupBy("label").agg(F.count("*").alias("rows"), F.sum(F.size(e)).cast("bigint").alias("cells"), F.count_if(F.size(F.filter(F.slice(e, 1, 12), lambda x: x >= 0)) >= 6).alias("mostly_up"), F.count_if(F.exists(e, lambda x: x > 0)).alias("any_up"))
+
+
+@_query("rel_map_functions", _S["cust"] + " select item, count(*)::int n, min(site) low, max(site) high from s group by item")
+def _maps(spark, d):
+    s = WORKLOADS["cust"](spark, d)
+    sites = s.groupBy("item").agg(F.map_from_entries(F.collect_list(F.struct("site", F.length("site")))).alias("m"))  # at most a entries
+    keys = F.map_keys("m")
+    return sites.select("item", F.size("m").alias("n"), F.array_min(keys).alias("low"), F.array_max(keys).alias("high"))
+
+
+@_query("rel_json_functions", "select json_extract_string(props, '$.k') k, count(*) n, count(distinct user_id) users from events group by 1")
+def _json(spark, d):
+    k = F.from_json("props", "k string")["k"]
+    return load(spark, d, "events").groupBy(k.alias("k")).agg(F.count("*").alias("n"), F.count_distinct("user_id").alias("users"))
+
+
+@_query("rel_bit_functions", "select o_orderkey, bit_count(o_orderkey)::int ones, (o_orderkey & 255)::bigint low, (o_orderkey | 1)::bigint odd, xor(o_orderkey, 5)::bigint mixed, sqrt(o_orderkey) root, greatest(o_orderkey % 7, o_orderkey % 5)::bigint g from orders")
+def _bits(spark, d):
+    k = F.col("o_orderkey").cast("bigint")
+    return load(spark, d, "orders").select("o_orderkey", F.bit_count(k).alias("ones"), k.bitwiseAND(255).alias("low"), k.bitwiseOR(1).alias("odd"), k.bitwiseXOR(5).alias("mixed"), F.sqrt(k).alias("root"), F.greatest(k % 7, k % 5).alias("g"))
+
+
+def _sketches(spark, d):
+    """(item, support, estimate, missed): a sketch's support of each quorum item; unlike filters it may miss one."""
+    s = WORKLOADS["cust"](spark, d)
+    sketch = s.groupBy("item").agg(F.hll_sketch_estimate(F.hll_sketch_agg("site", 4)).alias("estimate"), F.approx_count_distinct("site", 0.3).alias("rough"))
+    return exact.support(s).join(sketch, "item").where("support >= 4").withColumn("missed", F.col("estimate") < 4)
+
+
+QUERIES["contrast_sketches_cust"] = (_sketches, None)

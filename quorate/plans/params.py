@@ -210,9 +210,10 @@ def make_plan(method: str, a: int, n_max: int, w: int, *, budget_bits: float | N
         if error is None:
             m = math.floor(bits)
             k = k or tuned_k(m, n, alpha, k_rule or "best")
+        elif k is not None:
+            m = math.ceil(-alpha * k * n / math.log(1 - check_error(error) ** (1 / k)))  # the m that keeps the cap with this k
         elif (k_rule or "safe") == "safe":
-            m, best = safe_tuned(error, n, alpha)
-            k = k or best
+            m, k = safe_tuned(error, n, alpha)
         else:
             m, k = math.ceil(tuned_m(error, n, alpha)), k or tuned_k_from_error(error)
         return FilterPlan(m=m, k=k, error_bound=worst_error(m, n, k, alpha), **own)

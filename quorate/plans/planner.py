@@ -18,10 +18,11 @@ class Priced:
     note: str = ""
 
 
-def choose(sizes: list[int], w: int, *, error: float | None = None, bits_per_item: float | None = None, id_bits: int = 64, quorum_share: float = 1.0, dense_ceiling: float = DENSE_CEILING_BITS) -> list[Priced]:
+def choose(sizes: list[int], w: int, *, error: float | None = None, bits_per_item: float | None = None, budget_bits: float | None = None, id_bits: int = 64, quorum_share: float = 1.0, dense_ceiling: float = DENSE_CEILING_BITS, **shape) -> list[Priced]:
     """All methods that meet the goal, cheapest first; the first is the recommendation.
 
-    The goal is an error cap (then bits decide) or bits an item (then the error bound decides). Raw exchange is priced
+    The goal is an error cap (then bits decide) or a budget, in bits an item or in bits at the merger (then the error
+    bound decides); ``shape`` goes to every plan (k, k_rule, family, seed, cap_counts). Raw exchange is priced
     too: it is exact, and for short items and large slack it may move fewer bits than plain filters.
     """
     a = len(sizes)
@@ -30,11 +31,17 @@ def choose(sizes: list[int], w: int, *, error: float | None = None, bits_per_ite
     if w == 1:
         return [Priced("identity", 0.0, 0.0, None, "every item qualifies"), raw]
     out = [raw]
-    goal = {"error": error} if error is not None else {"bits_per_item": bits_per_item or 10}
+    if error is not None:
+        goal = {"error": error}
+    else:
+        goal = {"budget_bits": budget_bits} if budget_bits is not None else {"bits_per_item": bits_per_item or 10}
     for method in ("classic", "tuned", "sparse"):
         if method == "classic" and error is not None:
             continue  # it cannot promise a cap
-        plan = make_plan(method, a, n, w, **goal)
+        try:
+            plan = make_plan(method, a, n, w, **goal, **shape)
+        except ValueError:
+            continue  # the budget is too small for this method
         if plan.compressed:
             up = sum(plan.m * binary_entropy(zero_prob(plan.m, s, plan.k)) for s in sizes)
             out.append(Priced(method, 2 * up, plan.error_bound, plan, "compressed at the entropy limit"))

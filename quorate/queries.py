@@ -3,18 +3,19 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quorate import experiments
+from quorate import experiments, runtime
 from quorate.operators import codec, exact, filters, measures, protocol
 from quorate.operators.relational import QUERIES as RELATIONAL
 from quorate.plans import params
 from quorate.runtime import load
-from quorate.sources.synth import zipf_sightings
+from quorate.sources.synth import zipf_sightings, zipf_sql
 from quorate.sources.tables import WORKLOADS
-from quorate.streaming import periodic
+from quorate.streaming import periodic, stream
 
 MD5 = {"family": "portable_md5"}
 Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -142,7 +143,52 @@ def _site_error(result):
 _add("site_error_word10", lambda spark, d: _site_error(_SE[0](spark, d)), f"{_SE[1]}{_FLAGS} {_ERR}")
 _add("worst_and_mean_error_word10", lambda spark, d: measures.summary(_SE[0](spark, d)).select(F.round("worst_error", 9).alias("worst_error"), F.round("mean_error", 9).alias("mean_error"), "undefined_sites", "misses", "wrong", "non_quorum"), f"{_SE[1]}{_FLAGS}, er as ({_ERR}) select round(max(error), 9) worst_error, round(avg(wrong / non_quorum::double), 9) mean_error, count(*) filter (error is null) undefined_sites, sum(missed)::bigint misses, sum(wrong)::bigint wrong, sum(non_quorum)::bigint non_quorum from er")
 _add("error_by_support_word10", lambda spark, d: measures.error_by_support(_SE[0](spark, d)), f"{_SE[1]}{_FLAGS} select support, count(*) sightings, count(*) filter (re) wrong from fl where not tr group by support")
-_add("misses_all", lambda spark, d: measures.misses(_SE[0](spark, d)).unionByName(measures.misses(_classic("cust", 4)(spark, d))), "select ''::varchar site, ''::varchar item where false")
+
+
+def _every_method(s: DataFrame, w: int) -> list[protocol.Result]:
+    """One result of each method on the same sightings."""
+    s = runtime.stored(s)
+    classic = protocol.classic_quorum(s, w, 8, **MD5)
+    return [protocol.exact_exchange(s, w), classic, protocol.tuned_quorum(s, w, bits_per_item=15, **MD5), protocol.tuned_quorum(s, w, error=0.03, **MD5), protocol.sparse_quorum(s, w, bits_per_item=10, **MD5), protocol.sparse_quorum(s, w, error=0.03, **MD5), protocol.counting_exchange(s, w, classic.plan), protocol.exact_after_filter(protocol.sparse_quorum(s, w, error=0.03, **MD5)), protocol.auto_quorum(s, w, error=0.03, **MD5)]
+
+
+def _misses_all(spark: SparkSession, d: str) -> DataFrame:
+    """(workload, run, method, due, missed): due pairs and those not reported, by every method and workload."""
+    out = []
+    for key, w in (("cust", 4), ("part", 9), ("conv", 3), ("props", 2)):
+        for i, r in enumerate(_every_method(WORKLOADS[key](spark, d), w)):
+            due = exact.quorum_sets(r.sightings, w)
+            left = measures.misses(r, due).agg(F.count("*").alias("missed"))
+            out.append(due.agg(F.count("*").alias("due")).crossJoin(left).select(F.lit(key).alias("workload"), F.lit(i).alias("run"), F.col("due"), "missed"))
+    return reduce(DataFrame.unionByName, out)
+
+
+_add("misses_all", _misses_all, " union all ".join(f"select '{k}' workload, unnest(range(9))::int run, (select count(*) from (with s as ({WORKLOADS[k].sightings_sql}) {_quorum(w)}) q) due, 0::bigint missed" for k, w in (("cust", 4), ("part", 9), ("conv", 3), ("props", 2))))
+_add("traffic_classic_cust", lambda spark, d: measures.traffic(_classic("cust", 4)(spark, d)), _cust + " select site, (select m from p)::double bits_up, (select m from p)::double bits_down from (select distinct site from s) q")
+_add("traffic_counting_cust", lambda spark, d: (lambda r: measures.traffic(protocol.counting_exchange(r.sightings, 4, r.plan)))(_classic("cust", 4)(spark, d)), _count + " select site, (select m * ceil(log2((select max(cnt) from cf) + 1)) from p)::double bits_up, (select m from p)::double bits_down from (select distinct site from s) q")
+_add("traffic_one_cust", lambda spark, d: measures.traffic(protocol.classic_quorum(WORKLOADS["cust"](spark, d), 1)), f"{_s('cust')} select distinct site, 0::double bits_up, 0::double bits_down from s")
+_HX = "(select m from p)::double * (-x * log2(x) - (1 - x) * log2(1 - x))"
+_add(
+    "traffic_exact_after_word10",
+    lambda spark, d: measures.traffic(protocol.exact_after_filter(_SE[0](spark, d))).select("site", F.round("bits_up", 2).alias("bits_up"), F.round("bits_down", 2).alias("bits_down")),
+    f"{_SE[1]}, rp as ({_LOOKUP}), ex as ({_quorum(3)}), u as (select site, count(*) / (select m from p)::double x from bf group by site), v as (select site, count(*) / (select m from p)::double x from bf where pos in (select pos from ms) group by site), a1 as (select site, {_HX} b from u), a2 as (select site, {_HX} b from v), a3 as (select site, count(*) * 64.0 b from rp group by site), a4 as (select site, count(*) * 64.0 b from ex group by site) select site, round((a1.b + coalesce(a3.b, 0))::double, 2) bits_up, round((coalesce(a2.b, 0) + coalesce(a4.b, 0))::double, 2) bits_down from a1 left join a2 using (site) left join a3 using (site) left join a4 using (site)",
+)
+_add(
+    "filter_traffic_word10",
+    lambda spark, d: measures.filter_traffic(_SE[0](spark, d)).select("direction", F.round("most", 2).alias("most"), F.round("average", 2).alias("average")),
+    f"{_SE[1]}, u as (select site, count(*) / (select m from p)::double x from bf group by site), v as (select site, count(*) / (select m from p)::double x from bf where pos in (select pos from ms) group by site), b as (select 'bits_up' direction, {_HX} b from u union all select 'bits_down', {_HX} from v) select direction, round(max(b), 2) most, round(avg(b), 2) average from b group by direction",
+)
+_add("reply_excess_word10", lambda spark, d: measures.reply_excess(_SE[0](spark, d)), "select ''::varchar site, 0::bigint ones_up, 0::bigint ones_down where false")
+_add("compression_word10", lambda spark, d: measures.compression(_SE[0](spark, d)))
+_add(
+    "fills_cust",
+    lambda spark, d: measures.fills(_classic("cust", 4)(spark, d)).select("kind", "site", "ones", F.round("fill", 9).alias("fill"), F.round("expected", 9).alias("expected")),
+    _cust + f", f as (select 'site' kind, site, count(*) ones from bf group by site union all select 'reply', site, count(*) from bf where pos in (select pos from ms) group by site union all select 'master', '', count(*) from ms) select kind, f.site, ones, round(ones / (select m from p)::double, 9) fill, case when kind = 'site' then round(1 - exp(-{_K8} * (select count(*) from s where s.site = f.site) / (select m from p)::double), 9) end expected from f",
+)
+_add("precision_word10", lambda spark, d: measures.summary(_SE[0](spark, d)).select("reported", "wrong", F.round("precision", 9).alias("precision")), f"{_SE[1]}{_FLAGS} select count(*) filter (re) reported, count(*) filter (re and not tr) wrong, round(1 - count(*) filter (re and not tr) / (count(*) filter (re))::double, 9) \"precision\" from fl")
+_add("complete_word10", lambda spark, d: measures.site_error(_SE[0](spark, d)).select("site", "complete"), f"{_s('word10')} select distinct site, true complete from s")
+_add("rounds", lambda spark, d: spark.createDataFrame([(m, measures.rounds(m, 10), measures.handshake_bits(10)) for m in ("exact", "classic", "sparse", "exact_after_sparse", "peer")], "method string, rounds int, handshake_bits int"), "select * from (values ('exact', 1, 2560), ('classic', 1, 2560), ('sparse', 1, 2560), ('exact_after_sparse', 2, 2560), ('peer', 4, 2560)) v(\"method\", rounds, handshake_bits)")
+_add("probe_cust", lambda spark, d: (lambda r: filters.probe(r.sightings, r.master, r.plan))(_classic("cust", 4)(spark, d)), _cust + " select item, bool_and(ms.pos is not null) found from (select distinct item, pos from h) q left join ms using (pos) group by item")
 _add("traffic_raw_word10", lambda spark, d: measures.traffic(protocol.exact_exchange(WORKLOADS["word10"](spark, d), 3)), f"{_s('word10')}, q as ({_quorum(3)}) select site, u * 64.0::double bits_up, coalesce(v, 0) * 64.0::double bits_down from (select site, count(*) u from s group by site) a left join (select site, count(*) v from q group by site) b using (site)")
 _H = "(select m from p)::double * (-x * log2(x) - (1 - x) * log2(1 - x))"
 _add(
@@ -165,16 +211,108 @@ _add(
 
 # Experiments ----------------------------------------------------------------------------------------------------
 
-_add("worst_error_sweep_w", lambda spark, d: experiments.classic_by_quorum(WORKLOADS["word10"](spark, d), range(2, 11), (8, 15)))
-_add("classic_vs_tuned_word10", lambda spark, d: experiments.classic_vs_tuned(WORKLOADS["word10"](spark, d), (3, 8), (15, 30)))
-_add("by_budget_word10", lambda spark, d: experiments.by_budget(WORKLOADS["word10"](spark, d), (3, 8), (8, 10, 15)))
-_add("by_sites_documents", lambda spark, d: experiments.by_sites(lambda a: _words_by(spark, d, a), (10, 20, 40), (8,), (10,)))
-_add("by_cap_word10", lambda spark, d: experiments.by_cap(WORKLOADS["word10"](spark, d), (3, 8), (0.01, 0.03)))
+_SEEDS = (0, 1)
+_TEN = 10
+
+
+def _m_sql(run: experiments.Run, a: int, k_rule: str | None) -> tuple[str, int]:
+    """(bits as SQL over the largest site n, hash functions) of a run, by the published formulas."""
+    alpha, v = params.slack(a, run.w), run.value
+    if run.goal == "bits_per_item":
+        if run.method == "sparse":
+            return f"floor(-1 * n / ln({params.sparse_from_budget(v, 1.0, alpha)[1]!r}))", 1
+        k = params.classic_k(v, 1) if run.method == "classic" else params.tuned_k(v, 1, alpha, k_rule or "best")
+        return f"floor({v!r} * n)", k
+    if run.method == "sparse":
+        return f"ceil(-{alpha} * n / ln(1 - {v!r}))", 1
+    k = params.safe_tuned(v, 10**6, alpha)[1]
+    return f"ceil(-{alpha} * {k} * n / ln(1 - pow({v!r}, 1.0 / {k})))", k
+
+
+def _sweep_sql(sightings: str, runs: list[experiments.Run], a: int, k_rule: str | None = None) -> str:
+    """The rows of ``sweep``, rounded, without sharing anything between runs but the filters."""
+    own = [(r, *_m_sql(r, a, k_rule)) for r in runs]
+    shapes = sorted({(m, k, r.seed) for r, m, k in own})
+    plans = " union all ".join(f"select {shapes.index((m, k, r.seed))} f, '{r.method}' \"method\", {r.w}::int w, '{r.goal}' goal, {r.value!r}::double \"value\", {r.seed}::int seed, ({m})::bigint m, {k}::int k, {'true' if r.method == 'sparse' else 'false'} packed from z" for r, m, k in own)
+    spots = " union all ".join(f"select {i} f, ({m})::bigint m, {seed} seed, unnest(range({k})) j from z" for i, (m, k, seed) in enumerate(shapes))
+    entropy = lambda x: f"case when not packed then m::double when {x} = 0 then 0 else m * (-({x} / m) * log2({x} / m) - (1 - {x} / m) * log2(1 - {x} / m)) end"
+    return f"""with s as ({sightings}), z as (select max(n) n from (select count(*) n from s group by site) q), p as ({plans}), sp as ({spots}),
+    sup as (select item, count(*) support from s group by item),
+    hi as (select f, item, support, ('0x' || substr(md5((case when seed = 0 then '' else seed || '/' end) || j || ':' || item), 1, 15))::bigint % m + 1 pos from sup, sp),
+    bf as (select distinct f, site, pos from s join hi using (item)), t as (select f, pos, count(*) cnt from bf group by f, pos),
+    lo as (select f, item, support, min(cnt) low from hi join t using (f, pos) group by f, item, support),
+    jd as (select f, site, support, low, count(*) n from s join lo using (item) group by f, site, support, low),
+    st as (select "method", w, goal, "value", seed, site, sum(n) filter (support < w) others, coalesce(sum(n) filter (support < w and low >= w), 0) wrong, coalesce(sum(n) filter (support >= w and low < w), 0) missed from jd join p using (f) group by all),
+    er as (select "method", w, goal, "value", seed, avg(wrong / others::double) mean_error, max(wrong / others::double) worst_error, sum(missed)::bigint misses from st group by all),
+    ob as (select "method", w, goal, "value", seed, m, k, packed, site, count(*)::double u, (count(*) filter (cnt >= w))::double d from bf join t using (f, pos) join p using (f) group by all),
+    tr as (select "method", w, goal, "value", seed, m, k, sum({entropy('u')}) bits_up, sum({entropy('d')}) bits_down from ob group by all)
+    select "method", w, goal, "value", seed, m, k, round(mean_error, 9) mean_error, round(worst_error, 9) worst_error, misses, round(bits_up, 1) bits_up, round(bits_down, 1) bits_down from er join tr using ("method", w, goal, "value", seed)"""
+
+
+def _rounded(df: DataFrame) -> DataFrame:
+    return df.select("method", "w", "goal", "value", "seed", "m", "k", F.round("mean_error", 9).alias("mean_error"), F.round("worst_error", 9).alias("worst_error"), "misses", F.round("bits_up", 1).alias("bits_up"), F.round("bits_down", 1).alias("bits_down"))
+
+
+def _experiment(name: str, make: Callable[[SparkSession, str], DataFrame], sightings: str, runs: list[experiments.Run], a: int = _TEN, k_rule: str | None = None) -> None:
+    _add(name, lambda spark, d: _rounded(experiments.sweep(runtime.stored(make(spark, d)), runs, "portable_md5", k_rule)), _sweep_sql(sightings, runs, a, k_rule))
+
+
+_W10 = (WORKLOADS["word10"], WORKLOADS["word10"].sightings_sql)
+_grid = experiments._grid
+_BUDGET = _grid(("classic", "tuned", "sparse"), (3, 8), "bits_per_item", (8, 10, 12, 15), (0,))
+_CAP = _grid(("tuned", "sparse"), (3, 8), "error", (0.005, 0.01, 0.02, 0.03, 0.05), (0,))
+_experiment("worst_error_sweep_w", *_W10, _grid(("classic",), range(2, 11), "bits_per_item", (8, 15), _SEEDS))
+_experiment("classic_vs_tuned_word10", *_W10, _grid(("classic", "tuned"), (2, 3, 4, 5, 6, 7, 8, 9, 10), "bits_per_item", (15, 30), (0,)), k_rule="ceil")
+_experiment("by_budget_word10", *_W10, _BUDGET)
+_experiment("by_cap_word10", *_W10, _CAP)
+_experiment("repeated_sparse_word10", *_W10, _grid(("sparse",), (3, 8), "bits_per_item", (8, 10, 12, 15), range(10)))
+
+
+def _seeds_sql(sql: str) -> str:
+    return f"""with r as ({sql}) select "method", w, goal, "value", count(*) runs, {', '.join(f'round({f}({c}), 6) {f}_{c}' for c in ('mean_error', 'worst_error') for f in ('avg', 'min', 'max'))}, sum(misses)::bigint misses, round(avg(bits_up), 0) bits_up, round(avg(bits_down), 0) bits_down from r group by all"""
+
+
+_REPEATED = _grid(("sparse", "tuned"), (3, 8), "error", (0.03,), range(10))
+_add(
+    "over_seeds_conv",
+    lambda spark, d: experiments.over_seeds(experiments.sweep(runtime.stored(WORKLOADS["conv"](spark, d)), _REPEATED, "portable_md5")).select("method", "w", "goal", "value", "runs", *(F.round(f"{f}_{c}", 6).alias(f"{f}_{c}") for c in ("mean_error", "worst_error") for f in ("avg", "min", "max")), "misses", F.round("bits_up", 0).alias("bits_up"), F.round("bits_down", 0).alias("bits_down")),
+    _seeds_sql(_sweep_sql(WORKLOADS["conv"].sightings_sql, _REPEATED, 10)),
+)
+for _a in (10, 20, 40):
+    _experiment(f"by_sites_{_a}_documents", lambda spark, d, a=_a: _words_by(spark, d, a), f"select distinct site, item from (select (doc_id % {_a})::varchar site, unnest(string_split_regex(lower(text), '[^a-z]+')) item from documents) t where item <> '' and site is not null", _grid(("sparse",), (3, 8), "bits_per_item", (8, 10, 12, 15), (0,)), _a)
+    _experiment(f"zipf_sites_{_a}", lambda spark, d, a=_a: zipf_sightings(spark, a, 20_000, seed=2, family="portable_md5"), zipf_sql(_a, 20_000, seed=2), _grid(("sparse",), (3, 8), "bits_per_item", (8, 10, 12, 15), (0,)), _a)
+_experiment("zipf_small_classic", lambda spark, d: zipf_sightings(spark, 10, 53_000, seed=1, family="portable_md5"), zipf_sql(10, 53_000, seed=1), _grid(("classic",), range(2, 11), "bits_per_item", (8, 15), _SEEDS))
+_experiment("zipf_small_classic_vs_tuned", lambda spark, d: zipf_sightings(spark, 10, 53_000, seed=1, family="portable_md5"), zipf_sql(10, 53_000, seed=1), _grid(("classic", "tuned"), (2, 3, 5, 8, 10), "bits_per_item", (15, 30), (0,)), k_rule="ceil")
+_experiment("zipf_synthetic", lambda spark, d: zipf_sightings(spark, 10, 20_000, seed=1, family="portable_md5"), zipf_sql(10, 20_000, seed=1), _BUDGET)
+_experiment("zipf_large_cap", lambda spark, d: zipf_sightings(spark, 10, 2_640_000, seed=3, family="portable_md5"), zipf_sql(10, 2_640_000, seed=3), _grid(("tuned", "sparse"), (3,), "error", (0.03,), (0,)))
+_add("worked_example", lambda spark, d: experiments.worked_example(spark), "select * from (values ('s1', 'e1', true, true), ('s2', 'e1', true, true), ('s1', 'e2', false, false), ('s2', 'e3', false, true), ('s3', 'e4', false, false)) v(site, item, \"true\", reported)")
 _add("unanimous_equivalence_part", lambda spark, d: experiments.unanimous_equivalence(WORKLOADS["part"](spark, d)), "select ''::varchar site, ''::varchar item where false")
-for _over in ("k", "rounding", "family", "codec"):
+_RATE = "round(mean_error, 9) mean_error, round(worst_error, 9) worst_error, misses, round(bits_up, 1) bits_up, round(bits_down, 1) bits_down"
+
+
+def _ablation(over: str, choices: list[tuple[str, str, str, int]]) -> None:
+    """choices: (choice, method, bits as SQL, hash functions)."""
+    def made(spark, d):
+        rows = experiments.ablate(runtime.stored(WORKLOADS["conv"](spark, d)), 3, over, "portable_md5")
+        return rows.select("choice", "m", "k", F.round("mean_error", 9).alias("mean_error"), F.round("worst_error", 9).alias("worst_error"), "misses", F.round("bits_up", 1).alias("bits_up"), F.round("bits_down", 1).alias("bits_down"))
+
+    entropy = lambda x: f"case when not packed then m::double when {x} = 0 then 0 else m * (-({x} / m) * log2({x} / m) - (1 - {x} / m) * log2(1 - {x} / m)) end"
+    plans = " union all ".join(f"select '{c}' choice, ({m})::bigint m, {k}::int k, {'true' if method == 'sparse' else 'false'} packed from z" for c, method, m, k in choices)
+    _add(f"ablate_{over}_conv", made, f"""{_s('conv')}, z as (select max(n) n from (select count(*) n from s group by site) q), p as ({plans}), sup as (select item, count(*) support from s group by item),
+    hi as (select choice, item, support, ('0x' || substr(md5(j || ':' || item), 1, 15))::bigint % m + 1 pos from sup, (select *, unnest(range(k)) j from p) q),
+    bf as (select distinct choice, site, pos from s join hi using (item)), t as (select choice, pos, count(*) cnt from bf group by choice, pos),
+    lo as (select choice, item, support, min(cnt) low from hi join t using (choice, pos) group by all),
+    st as (select choice, site, count(*) filter (support < 3) others, count(*) filter (support < 3 and low >= 3) wrong, count(*) filter (support >= 3 and low < 3) missed from s join lo using (item) group by all),
+    er as (select choice, avg(wrong / others::double) mean_error, max(wrong / others::double) worst_error, sum(missed)::bigint misses from st group by choice),
+    ob as (select choice, m, k, packed, site, count(*)::double u, (count(*) filter (cnt >= 3))::double d from bf join t using (choice, pos) join p using (choice) group by all),
+    tr as (select choice, m, k, sum({entropy('u')}) bits_up, sum({entropy('d')}) bits_down from ob group by all) select choice, m, k, {_RATE} from er join tr using (choice)""")
+
+
+_ablation("k", [(str(k), "sparse", f"floor(-{k} * n / ln({params.sparse_from_budget(10.0, 1.0, 8, k)[1]!r}))", k) for k in (1, 2, 3)])
+_ablation("rounding", [(r, "tuned", "floor(15 * n)", params.tuned_k(15, 1, 8, r)) for r in ("ceil", "best")] + [("floor", "tuned", f"ceil({params.tuned_m(0.01, 1, 8)!r} * n)", params.tuned_k_from_error(0.01)), ("safe", "tuned", _m_safe(3, 0.01, params.safe_tuned(0.01, 10**6, 8)[1]).replace("a - 3 + 1", "8"), params.safe_tuned(0.01, 10**6, 8)[1])])
+for _over in ("family", "codec"):
     _add(f"ablate_{_over}_conv", lambda spark, d, o=_over: experiments.ablate(WORKLOADS["conv"](spark, d), 3, o))
 _add("ablate_layout_cust", lambda spark, d: experiments.ablate(WORKLOADS["cust"](spark, d), 4, "layout"), "select ''::varchar site, 0::bigint pos where false")
-_add("zipf_synthetic", lambda spark, d: experiments.by_budget(zipf_sightings(spark, 10, 20_000, seed=1), (3,), (8, 10)))
 _add("codec_roundtrip", lambda spark, d: (lambda r: codec.unpack(r.packed()).exceptAll(r.site_filters).unionByName(r.site_filters.exceptAll(codec.unpack(r.packed()))))(protocol.sparse_quorum(WORKLOADS["conv"](spark, d), 3, error=0.03)), "select ''::varchar site, 0::bigint pos where false")
 _add("xxhash_family_word10", lambda spark, d: protocol.sparse_quorum(WORKLOADS["word10"](spark, d), 3, error=0.03).reported)
 
@@ -210,6 +348,21 @@ _add(
 )
 _add("growth_userday", lambda spark, d: periodic.growth(periodic.exact_by_period(_weeks(spark, d), 6)).withColumn("period", F.col("period").cast("timestamp_ntz")), _WEEKS + ", r as (select period, item from s group by period, item having count(*) >= 6), f as (select item, min(period) period from r group by item) select period, count(*) items, count(*) filter (f.item is not null) fresh from r left join f using (item, period) group by period")
 _add("sparse_by_week_userday", lambda spark, d: periodic.sparse_by_period(_weeks(spark, d), 6, 7, 0.03).withColumn("period", F.col("period").cast("timestamp_ntz")))
+_add("classic_by_week_userday", lambda spark, d: periodic.filters_by_period(_weeks(spark, d), 6, 7, params.classic_k(8, 1), 8, "portable_md5").withColumn("period", F.col("period").cast("timestamp_ntz")), _WEEKS + f", z as (select period, floor(max(n) * 8)::bigint m from (select period, site, count(*) n from s group by all) q group by period), h as (select period, site, item, ((('0x' || substr(md5(i::varchar || ':' || item), 1, 15))::bigint) % 4611686018427387904) % m pos from s join z using (period), (select unnest(range({params.classic_k(8, 1)})) i) r), t as (select period, pos, count(distinct site) cnt from h group by all) select period, site, item from (select period, site, item, min(cnt) low from h join t using (period, pos) group by all) q where low >= 6")
+_add("unanimous_by_week_userday", lambda spark, d: periodic.filters_by_period(_weeks(spark, d), 7, 7, params.tuned_k(15, 1, 1), 15, "portable_md5").withColumn("period", F.col("period").cast("timestamp_ntz")), _WEEKS + f", z as (select period, floor(max(n) * 15)::bigint m from (select period, site, count(*) n from s group by all) q group by period), h as (select period, site, item, ((('0x' || substr(md5(i::varchar || ':' || item), 1, 15))::bigint) % 4611686018427387904) % m pos from s join z using (period), (select unnest(range({params.tuned_k(15, 1, 1)})) i) r), t as (select period, pos, count(distinct site) cnt from h group by all) select period, site, item from (select period, site, item, min(cnt) low from h join t using (period, pos) group by all) q where low >= 7")
+
+
+def _stream_periods(spark: SparkSession, d: str) -> DataFrame:
+    """The quorum items of every reporting period that closes while the event table is read as a stream."""
+    path = f"{d}/events.parque[t]"  # a pattern, as a stream takes no single file
+    events = spark.readStream.schema(load(spark, d, "events").schema).parquet(path)
+    closed = stream.closed_sightings(events, F.col("ts"), F.col("event_type"), F.col("user_id"), "5 days", "1 day")
+    sink = f"{runtime.Scratch(spark).root}/periods"
+    stream.at_close(closed, f"{sink}_checkpoint", lambda batch: periodic.exact_by_period(batch, 3), sink).awaitTermination()
+    return spark.read.schema("item string, support long, period timestamp").parquet(sink).withColumn("period", F.col("period").cast("timestamp_ntz"))
+
+
+_add("stream_periods", _stream_periods, "with s as (select distinct (timestamp '1970-01-01' + to_days((5 * (datediff('day', date '1970-01-01', ts::date) // 5))::int)) period, event_type site, user_id::varchar item from events where event_type is not null and user_id is not null) select item, count(*) support, period from s where period + interval 5 days <= (select max(ts) from events) - interval 1 day group by period, item having count(*) >= 3")
 for _key, (_make, _sql) in RELATIONAL.items():
     _add(_key, _make, _sql)
 

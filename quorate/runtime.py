@@ -46,11 +46,18 @@ def scratch_root(spark: SparkSession) -> str:
         return named.rstrip("/")
     current = spark.sparkContext.getCheckpointDir()
     if not current:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="quorate-scratch-"))
         current = spark.sparkContext.getCheckpointDir()
     return current.rstrip("/")
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """``df`` as a scratch table, written once; one that is stored already stays as it is."""
+    return df if getattr(df, "_scratch_path", None) else Scratch(df.sparkSession).save(df, "stored")
+
+
 class Scratch:
     """Intermediate Parquet tables in the shared folder; they cut lineage and outlive lost executors."""
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def zipf_sightings(spark: SparkSession, a: int, items: int, exponent: float = 2.0, size_spread: float = 1.0, seed: int = 0) -> DataFrame:
+def zipf_sightings(spark: SparkSession, a: int, items: int, exponent: float = 2.0, size_spread: float = 1.0, seed: int = 0, family: str = "xxhash") -> DataFrame:
     """(site, item): each item gets a support in 1..a with chance ~ support ** -exponent, and that many sites.
 
     Sites are drawn by hashed keys, weighted so that the smallest site is about ``size_spread`` times the largest.
@@ -16,7 +16,11 @@ def zipf_sightings(spark: SparkSession, a: int, items: int, exponent: float = 2.
     for j, w in enumerate(weights, 1):
         acc += w / total
         steps.append((j, acc))
-    unit = lambda *keys: (F.pmod(F.xxhash64(F.lit(seed), *keys), F.lit(1 << 52)) + 0.5) / float(1 << 52)
+    if family == "portable_md5":  # the same draws in any engine with md5
+        drawn = lambda *keys: F.conv(F.substring(F.md5(F.concat_ws("/", F.lit(str(seed)), *(k.cast("string") for k in keys)).cast("binary")), 1, 13), 16, 10).cast("bigint")
+    else:
+        drawn = lambda *keys: F.pmod(F.xxhash64(F.lit(seed), *keys), F.lit(1 << 52))
+    unit = lambda *keys: (drawn(*keys) + 0.5) / float(1 << 52)
     u = unit(F.lit("support"), F.col("id"))
     support = F.lit(a)
     for j, top in reversed(steps[:-1]):
@@ -28,6 +32,18 @@ def zipf_sightings(spark: SparkSession, a: int, items: int, exponent: float = 2.
     return rows.select(F.explode(F.transform(chosen, lambda x: x["site"].cast("string"))).alias("site"), F.col("id").cast("string").alias("item"))
 
 
+def zipf_sql(a: int, items: int, exponent: float = 2.0, seed: int = 0) -> str:
+    """The rows of ``zipf_sightings`` with sites of one size and the portable family, as SQL."""
+    total = sum(j**-exponent for j in range(1, a + 1))
+    acc, steps = 0.0, []
+    for j in range(1, a):
+        acc += j**-exponent / total
+        steps.append(f"when u < {acc!r} then {j}")
+    unit = lambda text: f"(('0x' || substr(md5('{seed}/' || {text}), 1, 13))::bigint + 0.5) / {float(1 << 52)!r}"
+    return f"""select site, item from (select id::varchar item, i::varchar site, sup, row_number() over (partition by id order by -ln({unit("'site/' || id || '/' || i")}), i) r
+      from (select id, case {' '.join(steps)} else {a} end sup from (select id, {unit("'support/' || id")} u from (select unnest(range({items})) id))) x, (select unnest(range({a})) i) y) z where r <= sup"""
+
+
 def uniform_sightings(spark: SparkSession, a: int, items: int, density: float, seed: int = 0) -> DataFrame:
     """Every (site, item) pair with the same chance."""
     draw = F.pmod(F.xxhash64(F.lit(seed), "item", "site"), F.lit(1_000_000)) / 1_000_000

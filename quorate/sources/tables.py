@@ -40,7 +40,7 @@ class Workload:
 
 def _word_rows(table: str, site: str, text: str = "text") -> Callable:
     def rows(spark: SparkSession, sf_dir: str):
-        df = load(spark, sf_dir, table).select(F.expr(site).alias("site"), F.explode(words(text)).alias("item"))
+        df = load(spark, sf_dir, table).select(F.expr(site).alias("site"), F.explode(F.split(F.lower(F.col(text)), "[^a-z]+")).alias("item")).where("item <> ''")
         return df, F.col("site"), F.col("item")
 
     return rows

@@ -31,6 +31,19 @@ def sparse_by_period(s: DataFrame, w: int, a: int, error: float, family: str = "
     return spots.join(master, ["period", "pos"], "left_semi").select("period", "site", "item")
 
 
+def filters_by_period(s: DataFrame, w: int, a: int, k: int, bits_per_item: float, family: str = "xxhash") -> DataFrame:
+    """(period, site, item) reported by plain filters of k hash functions, sized by each period's largest site.
+
+    With w = a this is the all-sites method; k is the textbook number or the tuned one.
+    """
+    sizes = s.groupBy("period", "site").agg(F.count("*").alias("n")).groupBy("period").agg(F.floor(F.max("n") * bits_per_item).cast("bigint").alias("m"))
+    spots = s.join(F.broadcast(sizes), "period")  # a row for each period
+    spots = spots.withColumn("pos", F.explode(F.array(*(F.pmod(position(F.col("item"), i, 1 << 62, family) - 1, F.col("m")) for i in range(k)))))
+    tally = spots.select("period", "site", "pos").distinct().groupBy("period", "pos").agg(F.count("*").alias("cnt"))
+    low = spots.select("period", "item", "pos").distinct().join(tally, ["period", "pos"]).groupBy("period", "item").agg(F.min("cnt").alias("low"))
+    return s.join(low.where(F.col("low") >= w), ["period", "item"], "left_semi").select("period", "site", "item")
+
+
 def persistence(results: DataFrame, period_seconds: int, min_periods: int) -> DataFrame:
     """(item, periods, longest_run, first_period) of items reported in at least ``min_periods`` periods.
 

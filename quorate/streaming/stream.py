@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -18,6 +19,24 @@ def stream_sightings(events: DataFrame, ts: Column, site: Column, item: Column,
     return rows.select(F.window("ts", length).alias("w"), "site", "item").dropDuplicates(["w", "site", "item"])
 
 
+def closed_sightings(events: DataFrame, ts: Column, site: Column, item: Column, length: str, delay: str, slide: str | None = None) -> DataFrame:
+    """(period, site, item), once each, when their period closes and not before; append mode. All of a period's rows
+    come in one micro-batch, so a quorum protocol can run on it."""
+    rows = events.select(ts.cast("timestamp").alias("ts"), site.cast("string").alias("site"), item.cast("string").alias("item")).where("site is not null and item is not null").withWatermark("ts", delay)
+    window = F.window("ts", length, slide) if slide else F.window("ts", length)
+    return rows.groupBy(window.alias("w"), "site", "item").agg(F.count("*").alias("rows")).select(F.col("w.start").alias("period"), "site", "item")
+
+
+def with_attributes(stream: DataFrame, attributes: DataFrame, key: str = "site") -> DataFrame:
+    """A stream with a static table of attributes or policies; a site without any keeps its rows."""
+    return stream.join(attributes, key, "left")
+
+
+def dropped_late(query) -> int:
+    """Rows that a query's watermark has dropped so far."""
+    return sum(op["numRowsDroppedByWatermark"] for progress in query.recentProgress for op in json.loads(progress.json)["stateOperators"])
+
+
 def stream_support(sightings: DataFrame, w: int) -> DataFrame:
     """(period, item, support) of each closed period; append mode."""
     counted = sightings.groupBy("w", "item").agg(F.count("*").alias("support"))
@@ -40,24 +59,33 @@ def stream_sessions(events: DataFrame, ts: Column, item: Column, gap: str, delay
     return counted.select("s.start", "s.end", "item", "sightings")
 
 
-def at_close(stream: DataFrame, checkpoint: str, protocol: Callable[[DataFrame], DataFrame], sink: str):
-    """Run a batch protocol on each closed period; the sink folder is keyed by batch, so that a repeat overwrites."""
+def at_close(closed: DataFrame, checkpoint: str, protocol: Callable[[DataFrame], DataFrame], sink: str):
+    """Run a batch protocol on the periods that close (see ``closed_sightings``).
+
+    The protocol keeps the column ``period``; the sink is a folder for each period, and a micro-batch that is run again
+    overwrites the folders of its own periods.
+    """
 
     def run(batch: DataFrame, number: int) -> None:
-        protocol(batch).write.mode("overwrite").parquet(f"{sink}/batch={number}")
+        protocol(batch).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("period").parquet(sink)
 
-    return stream.writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(run).trigger(availableNow=True).start()
+    return closed.writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(run).trigger(availableNow=True).start()
 
 
 def stream_persistence(reports: DataFrame, min_periods: int) -> DataFrame:
-    """(item, periods) whenever a report brings an item to ``min_periods`` or more periods; counts live in state."""
+    """(item, periods) whenever a report brings an item to ``min_periods`` or more periods.
+
+    The periods themselves are the state, so one that is reported in several micro-batches counts once.
+    """
     runtime.ship(reports.sparkSession)
 
     def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        seen = state.get[0] if state.exists else 0
-        seen += sum(f["period"].nunique() for f in frames)
-        state.update((seen,))
-        if seen >= min_periods:
-            yield pd.DataFrame({"item": [key[0]], "periods": [seen]})
-
-    return reports.groupBy("item").applyInPandasWithState(update, "item string, periods bigint", "seen bigint", "update", GroupStateTimeout.NoTimeout)
+        seen = set(state.get[0]) if state.exists else set()
+        before = len(seen)
+        for f in frames:
+            seen.update(int(p.value) for p in pd.to_datetime(f["period"].unique()))
+        state.update((sorted(seen),))
+        if len(seen) >= min_periods and len(seen) > before:
+            yield pd.DataFrame({"item": [key[0]], "periods": [len(seen)]})
+
+    return reports.groupBy("item").applyInPandasWithState(update, "item string, periods bigint", "seen array<bigint>", "update", GroupStateTimeout.NoTimeout)

@@ -97,7 +97,7 @@ def test_order_of_methods(spark, sf):
         assert rows["sparse", w].bits_up + rows["sparse", w].bits_down < rows["tuned", w].bits_up + rows["tuned", w].bits_down
     assert all(rows[m, 8].mean_error < rows[m, 3].mean_error for m in ("classic", "tuned", "sparse"))
     assert all(r.misses == 0 and r.mean_error <= r.error_bound + 0.02 for r in rows.values())
-    caps = {(r.method, r.cap): r for r in experiments.by_cap(s, (3,), (0.01, 0.05)).collect()}
+    caps = {(r.method, r.value): r for r in experiments.by_cap(s, (3,), (0.01, 0.05)).collect()}
     assert all(r.mean_error <= cap for (_, cap), r in caps.items())
     assert caps["sparse", 0.01].bits_up < caps["tuned", 0.01].bits_up
     sweep = {r.w: r.worst_error for r in experiments.classic_by_quorum(s, (2, 5, 10), (8,)).collect()}
@@ -160,6 +160,58 @@ def test_doors(spark):
         Quorum(spark).scan(df, site="s", item="i", w=3, method="sparse", error=0.1)
 
 
+def test_goals_of_the_automatic_choice(spark, sf):
+    s = WORKLOADS["part"](spark, sf)
+    scan = lambda **goal: Quorum(spark).scan(s, site="site", item="item", w=9, method="auto", **goal)
+    total = 10 * 195 * 20
+    assert scan(budget_bits=total).plan is not None
+    r = scan(error=0.05, k=2)
+    assert r.plan is None or r.plan.k == 2 and r.plan.error_bound <= 0.05
+    for method in ("tuned", "sparse"):
+        plan = protocol.filter_quorum(s, 9, method, error=0.05, k=2).plan
+        assert plan.k == 2 and plan.error_bound <= 0.0501
+
+
+def test_sites_that_hold_nothing_count(spark, sf):
+    s = WORKLOADS["cust"](spark, sf)
+    sites = [r.site for r in s.select("site").distinct().collect()] + ["nothing"]
+    scan = lambda method, w, **goal: Quorum(spark).scan(s, site="site", item="item", w=w, method=method, sites=sites, **goal)
+    assert scan("unanimous", 6, error=0.03).reported.count() == 0
+    assert scan("exact", 6).reported.count() == 0
+    assert scan("auto", 6, error=0.03, exact_answer=True).reported.count() == 0
+    assert scan("sparse", 4, error=0.03).plan.a == scan("auto", 4, bits_per_item=12).plan.a == 6
+
+
+def test_sweep_is_each_method_on_its_own(spark, sf):
+    s = WORKLOADS["conv"](spark, sf).persist()
+    runs = experiments._grid(("classic", "tuned", "sparse"), (3, 8), "bits_per_item", (10,), (0, 1))
+    for r in experiments.sweep(s, runs).collect():
+        one = protocol.filter_quorum(s, r.w, r.method, bits_per_item=10, seed=r.seed)
+        summary, cost = measures.summary(one).first(), measures.traffic(one).agg(F.sum("bits_up"), F.sum("bits_down")).first()
+        assert (r.m, r.k, r.misses) == (one.plan.m, one.plan.k, 0)
+        assert (r.mean_error, r.worst_error, r.bits_up, r.bits_down) == pytest.approx((summary.mean_error, summary.worst_error, *cost))
+    again = {(r.method, r.w): r for r in experiments.over_seeds(experiments.sweep(s, runs)).collect()}
+    assert all(r.runs == 2 and r.min_mean_error <= r.avg_mean_error <= r.max_mean_error for r in again.values())
+    s.unpersist()
+
+
+def test_traffic_of_every_method(spark, sf):
+    s = WORKLOADS["cust"](spark, sf)
+    total = lambda r: tuple(measures.traffic(r).agg(F.sum("bits_up"), F.sum("bits_down")).first())
+    classic = protocol.classic_quorum(s, 4, 8)
+    raw = total(protocol.exact_exchange(s, 4))
+    assert raw == (644 * 64, 585 * 64)
+    assert total(classic) == (5 * classic.plan.m, 5 * classic.plan.m)
+    up, down = total(protocol.counting_exchange(s, 4, classic.plan))
+    assert up > 5 * classic.plan.m and down == 5 * classic.plan.m
+    inner = protocol.sparse_quorum(s, 4, error=0.03)
+    up, down = total(protocol.exact_after_filter(inner))
+    assert up == pytest.approx(total(inner)[0] + 64 * inner.reported.count()) and down == pytest.approx(total(inner)[1] + 585 * 64)
+    assert total(protocol.classic_quorum(s, 1)) == (0, 0)
+    assert measures.reply_excess(inner).count() == 0
+    assert all(0 < r.ratio_up < 1 and r.bits_down <= r.bits_up + 64 for r in measures.compression(inner).collect())
+
+
 def test_special_sets(spark):
     same = spark.createDataFrame([(s, str(i)) for s in "abc" for i in range(20)], "site string, item string")
     r = protocol.classic_quorum(same, 3)
