@@ -199,12 +199,12 @@ def _window_tally(spark, d):
     return s.withColumn("support", F.count("*").over(Window.partitionBy("item"))).where("support >= 4")
 
 
-@_query("rel_site_ranks", _S["word10"] + ", n as (select site, count(*) n from s group by site) select site, round(percent_rank() over (order by n), 9) pr, round(cume_dist() over (order by n), 9) cd, lead(n) over (order by n, site) nxt, last_value(site) over (order by n, site rows between unbounded preceding and unbounded following) most, nth_value(site, 2) over (order by n, site rows between unbounded preceding and unbounded following) second from n")
+@_query("rel_site_ranks", _S["word10"] + ", n as (select site, count(*) n from s group by site) select site, round(percent_rank() over (order by n), 9) pr, round(cume_dist() over (order by n), 9) cd, lead(n) over (order by n, site) nxt, last_value(site) over (order by n, site rows between unbounded preceding and unbounded following) most, nth_value(site, 2) over (order by n, site rows between unbounded preceding and unbounded following) runner from n")
 def _site_ranks(spark, d):
     n = WORKLOADS["word10"](spark, d).groupBy("site").agg(F.count("*").alias("n"))  # a rows
     by, tie = Window.orderBy("n"), Window.orderBy("n", "site")
     whole = tie.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return n.select("site", F.round(F.percent_rank().over(by), 9).alias("pr"), F.round(F.cume_dist().over(by), 9).alias("cd"), F.lead("n").over(tie).alias("nxt"), F.last("site").over(whole).alias("most"), F.nth_value("site", 2).over(whole).alias("second"))
+    return n.select("site", F.round(F.percent_rank().over(by), 9).alias("pr"), F.round(F.cume_dist().over(by), 9).alias("cd"), F.lead("n").over(tie).alias("nxt"), F.last("site").over(whole).alias("most"), F.nth_value("site", 2).over(whole).alias("runner"))
 
 
 @_query("rel_except_all", "select o_custkey k from orders except all select c_custkey from customer")
