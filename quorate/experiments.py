@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quorate.functions.expressions import binary_entropy
-from quorate.functions.hashing import position
+from quorate.functions.hashing import drawn, position
 from quorate.operators import filters, measures, protocol
 from quorate.operators.protocol import Result
 from quorate.plans.params import FilterPlan, make_plan, worst_error
@@ -48,11 +48,16 @@ def sweep(s: DataFrame, runs: list[Run], family: str = "xxhash", k_rule: str | N
     number = {shape: i for i, shape in enumerate(shapes)}
     table = spark.createDataFrame([(number[p.m, p.k, p.seed], r.method, r.w, r.goal, r.value, r.seed, p.m, p.k, float(p.error_bound), p.compressed) for r, p in zip(runs, plans)], "f int, method string, w int, goal string, value double, seed int, m long, k int, error_bound double, compressed boolean")
     spots = F.broadcast(spark.createDataFrame([(i, m, seed, j) for (m, k, seed), i in number.items() for j in range(k)], "f int, _m long, _seed int, _j int"))  # a row for each hash function of each filter
-    items = s.groupBy("item").agg(F.count("*").alias("support"))
-    at = position(F.col("item"), F.col("_j"), F.col("_m"), family, F.col("_seed")).cast("long")
-    bits = s.join(spots, F.lit(True)).select("f", at.alias("pos"), "site").distinct()
+    items = s.groupBy("item").agg(F.count("*").alias("support"), F.collect_list("site").alias("sites"))  # at most a sites
+    if family == "double":
+        hashed = items.join(spots, F.lit(True)).withColumn("pos", position(F.col("item"), F.col("_j"), F.col("_m"), family, F.col("_seed")).cast("long"))
+    else:  # one draw for each item, seed and hash number serves filters of every size
+        draws = F.broadcast(spark.createDataFrame(sorted({(seed, j) for _, k, seed in shapes for j in range(k)}), "_seed int, _j int"))
+        each = items.join(draws, F.lit(True)).withColumn("_h", drawn(F.col("item"), F.col("_j"), family, F.col("_seed")))
+        hashed = each.join(spots, ["_seed", "_j"]).withColumn("pos", F.pmod("_h", "_m") + 1)
+    bits = hashed.select("f", "pos", F.explode("sites").alias("site")).distinct()
     tally = bits.groupBy("f", "pos").agg(F.count("*").alias("cnt"))
-    low = items.join(spots, F.lit(True)).select("f", "item", "support", at.alias("pos")).join(tally, ["f", "pos"]).groupBy("f", "item").agg(F.min("cnt").alias("low"), F.first("support").alias("support"))
+    low = hashed.select("f", "item", "support", "pos").join(tally, ["f", "pos"]).groupBy("f", "item").agg(F.min("cnt").alias("low"), F.first("support").alias("support"))
     judged = s.join(low, "item").groupBy("f", "site", "support", "low").agg(F.count("*").alias("n"))
     ones = bits.join(tally, ["f", "pos"]).groupBy("f", "site", "cnt").agg(F.count("*").alias("n"))
 

@@ -13,20 +13,27 @@ from pyspark.sql import functions as F
 FAMILIES = ("xxhash", "portable_md5", "double")
 
 
-def position(item: Column, i: Column | int, m: Column | int, family: str = "xxhash", seed: int | Column = 0) -> Column:
-    """Position i (from 0) of an item."""
+def drawn(item: Column, i: Column | int, family: str = "xxhash", seed: int | Column = 0) -> Column:
+    """The number behind position i, before it is cut to a filter's size: one draw serves filters of any size."""
     i = F.lit(i) if isinstance(i, int) else i
     seed = F.lit(seed) if isinstance(seed, int) else seed
-    m = F.lit(m) if isinstance(m, int) else m
     if family == "xxhash":
-        return F.pmod(F.xxhash64(seed, i.cast("int"), item), m) + 1
+        return F.xxhash64(seed, i.cast("int"), item)
     if family == "portable_md5":
         text = F.concat(F.when(seed == 0, F.lit("")).otherwise(F.concat(seed.cast("string"), F.lit("/"))), i.cast("string"), F.lit(":"), item.cast("string"))
-        return F.conv(F.substring(F.md5(text.cast("binary")), 1, 15), 16, 10).cast("bigint") % m + 1
-    if family == "double":
-        h1, h2 = F.xxhash64(seed, item), F.xxhash64(seed + 1, item)
-        return F.pmod(F.pmod(h1, m) + i.cast("bigint") * F.pmod(h2, m), m) + 1  # both reduced first: no overflow below 2^57 bits
-    raise ValueError(f"unknown hash family {family}")
+        return F.conv(F.substring(F.md5(text.cast("binary")), 1, 15), 16, 10).cast("bigint")
+    raise ValueError(f"no single draw in hash family {family}")
+
+
+def position(item: Column, i: Column | int, m: Column | int, family: str = "xxhash", seed: int | Column = 0) -> Column:
+    """Position i (from 0) of an item."""
+    m = F.lit(m) if isinstance(m, int) else m
+    if family != "double":
+        return F.pmod(drawn(item, i, family, seed), m) + 1
+    i = F.lit(i) if isinstance(i, int) else i
+    seed = F.lit(seed) if isinstance(seed, int) else seed
+    h1, h2 = F.xxhash64(seed, item), F.xxhash64(seed + 1, item)
+    return F.pmod(F.pmod(h1, m) + i.cast("bigint") * F.pmod(h2, m), m) + 1  # both reduced first: no overflow below 2^57 bits
 
 
 def positions(item: Column, k: int, m: int, family: str = "xxhash", seed: int | Column = 0) -> Column:
