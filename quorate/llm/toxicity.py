@@ -1,11 +1,14 @@
 """Toxicity by compression distance.
 
-Two zstandard dictionaries are made from labelled text: one of words that mark toxic documents, one of frequent
-ordinary words. Toxic words are found by coverage: character n-grams surely more frequent in toxic than in ordinary
-documents are picked greedily until no further one explains a hundredth of the toxic sample; every word of a toxic
-document that holds a marking n-gram goes into the toxic dictionary. Surely means that the lower confidence bound of
-the smoothed log ratio of the two shares passes ``LIFT``: a bare ratio would drop the marks of a language by the luck
-of the sample, since shares are pooled over all languages.
+Two zstandard dictionaries are trained, by zstandard's own cover trainer, on windows of labelled text: one on windows of
+toxic documents, one on windows of ordinary ones. A toxic document is ordinary prose but for a few passages, so training
+on all its windows would teach ordinary prose twice. Its windows are therefore first chosen: those with a character
+n-gram that is surely more frequent in toxic than in ordinary documents, picked greedily until no further one explains a
+hundredth of the toxic sample. Surely means that the lower confidence bound of the smoothed log ratio of the two shares
+passes ``LIFT``: a bare ratio would drop the marks of a language by the luck of the sample, since shares are pooled over
+all languages. Chosen windows enter as often as they occur, so the trainer keeps the segments that recur among them.
+With too few windows to train on, a dictionary is the windows themselves. The ordinary dictionary is trained on at most
+``ORDINARY_WINDOWS`` windows of the labelled sample, evenly spaced over it.
 
 A window is one word inside a fixed carrier that both dictionaries know, so that frame overhead cancels and short
 words are compared beyond the shortest gain zstandard codes. A window's evidence is its compressed length with the
@@ -43,6 +46,12 @@ GRAMS = (4, 5, 6)
 LIFT = 4.0
 DEVIATIONS = 2.0
 CACHED_WORDS = 250_000
+TOXIC_BYTES = 4_096
+ORDINARY_BYTES = 32_768
+ORDINARY_WINDOWS = 500_000
+
+# The three start offsets that end the header of a trained dictionary, three 32-bit numbers.
+HEADER_END = b"\x01\x00\x00\x00\x04\x00\x00\x00\x08\x00\x00\x00"
 
 _WORD = re.compile(r"\w+")
 
@@ -89,6 +98,20 @@ def marking_words(toxic: list[set[str]], ordinary: list[set[str]], share: float
     return sorted(found, key=lambda w: (-in_toxic[w], w))
 
 
+def trained(windows: list[str], size: int) -> bytes:
+    """Content of a zstandard dictionary trained on the windows, its most useful segments last, then the carrier.
+
+    The trained entropy tables are left out: they price literals differently on the two sides, and a window is too
+    short to make up for it. Fewer windows than the trainer needs are themselves the content.
+    """
+    samples = [f" {w} ".encode("utf-8", "surrogatepass") for w in windows]
+    try:
+        content = zstandard.train_dictionary(size, samples, level=LEVEL).as_bytes().partition(HEADER_END)[2]
+    except zstandard.ZstdError:
+        content = b""
+    return (content or b"".join(samples)[-size:]) + CARRIER
+
+
 @dataclass
 class Model:
     """Two dictionaries and a calibrated curve. Compressors are made where the model is used."""
@@ -155,14 +178,10 @@ def fit(rows: list[tuple[str | None, int]]) -> Model:
     toxic, ordinary = [d for d, y in learn if y], [d for d, y in learn if not y]
     if not toxic or not ordinary:
         return Model(b"", b"")
-    marking = marking_words(toxic, ordinary)
-    drop = set(marking)
-    frequent = [w for w, _ in sorted(Counter(w for d in ordinary for w in d).items(), key=lambda x: (-x[1], x[0])) if w not in drop][:6000]
-
-    def content(some: list[str], most: int) -> bytes:  # the most frequent last: nearest, so cheapest to point to
-        return b"".join(f" {w} ".encode() for w in reversed(some))[-most:] + CARRIER
-
-    model = Model(content(marking, 32768), content(frequent, 16384))
+    marking = set(marking_words(toxic, ordinary))
+    marked = [w for i, (t, y) in enumerate(rows) if i % 3 and y for w in words(t) if w in marking]
+    plain = [w for d in ordinary for w in sorted(d)]
+    model = Model(trained(marked, TOXIC_BYTES), trained(plain[:: -(-len(plain) // ORDINARY_WINDOWS) or 1], ORDINARY_BYTES))
     held = [(t, y) for i, (t, y) in enumerate(rows) if not i % 3]
     x = np.array([model.features(t) for t, _ in held])
     y = np.array([float(v > 0) for _, v in held])

@@ -155,7 +155,14 @@ def test_toxicity_held_out(spark, edges):
     toxic, clean = [r for r in rows if r.toxic == 1], [r for r in rows if r.toxic == 0]
     above = sum((a.score > b.score) + 0.5 * (a.score == b.score) for a in toxic for b in clean) / (len(toxic) * len(clean))
     assert above > 0.9 and sum(r.predicted for r in clean) / len(clean) < 0.05
-    assert sum(r.predicted for r in toxic) / len(toxic) > 0.65  # 0.71 measured; the README lists it as open
+    assert sum(r.predicted for r in toxic) / len(toxic) > 0.85
+    sample = [(set(toxicity.words(t)), y) for i, (t, y) in enumerate(toxicity.sample(docs, labels)) if i % 3]
+    listed = set(toxicity.marking_words([d for d, y in sample if y], [d for d, y in sample if not y]))
+    text = {r.doc_id: r.text for r in docs.collect()}
+    counts = {r.doc_id: len(listed & set(toxicity.words(text[r.doc_id]))) for r in toxic + clean}
+    bare = sum((counts[a.doc_id] > counts[b.doc_id]) + 0.5 * (counts[a.doc_id] == counts[b.doc_id]) for a in toxic for b in clean) / (len(toxic) * len(clean))
+    print(f"AUC {above:.3f} by compression, {bare:.3f} by the words of the chosen windows")
+    assert above > bare  # the dictionaries decide better than the bare list of words in the windows they are trained on
     assert all(r.predicted == (r.score >= 0.3) and r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 4 == 2) for r in rows)
     assert toxicity.scores(edges, model).count() == len(EDGES) and toxicity.scores(edges.limit(0), model).count() == 0
     assert toxicity.keep_ordinary(edges, model).columns == edges.columns
@@ -163,6 +170,14 @@ def test_toxicity_held_out(spark, edges):
     assert toxicity.scores(edges, none).agg(F.max("score")).first()[0] == 0.0
 
 
+def test_toxicity_small_samples():
+    assert toxicity.fit([]).score("x") == 0.0 and toxicity.fit([("a", 1), ("b", 1)]).score("a") == 0.0
+    few = [("you awful scum", 1), ("a quiet day", 0), ("the scum again", 1), ("nice weather", 0), (None, 0), ("", 1)] * 4
+    model = toxicity.fit(few)
+    assert model.toxic.endswith(toxicity.CARRIER) and 0 <= model.score("scum") <= 1
+    assert toxicity.fit(few).toxic == model.toxic  # the same rows in the same order make the same dictionary
+
+
 def test_toxicity_recall_by_language(spark):
     sf = "/root/testdata/sf0.1"
     docs, labels = load(spark, sf, "documents"), load(spark, sf, "labels")
