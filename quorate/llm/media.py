@@ -13,9 +13,12 @@ foreign columns need no special treatment.
 from __future__ import annotations
 
 import hashlib
+import re
 import struct
 import zlib
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
+from functools import lru_cache
 
 import ahocorasick
 import pyarrow as pa
@@ -36,10 +39,10 @@ def _png(b: bytes, at: int) -> int | None:
         end = p + 12 + size
         if end > len(b) or not kind.isalpha():
             return None
-        if struct.unpack_from(">I", b, end - 4)[0] != zlib.crc32(b[p + 4 : end - 4]):
-            return None
         if not seen and (kind != b"IHDR" or size != 13):
             return None
+        if struct.unpack_from(">I", b, end - 4)[0] != zlib.crc32(b[p + 4 : end - 4]):
+            return None
         seen = True
         if kind == b"IEND":
             return end - at
@@ -47,30 +50,47 @@ def _png(b: bytes, at: int) -> int | None:
     return None
 
 
+@lru_cache(maxsize=1)
+def _gif_walk(b: bytes) -> tuple[dict[int, int], dict[int, int]]:
+    """Where the sub-blocks and the blocks starting at an offset of b end, as far as walked; -1 for nowhere."""
+    return {}, {}
+
+
 def _gif(b: bytes, at: int) -> int | None:
     if at + 13 > len(b):
         return None
-    flags = b[at + 10]
-    p = at + 13 + (3 << ((flags & 7) + 1) if flags & 128 else 0)
+    inner, outer = _gif_walk(b)
 
-    def blocks(p: int) -> int | None:
-        while p < len(b):
-            if b[p] == 0:
-                return p + 1
+    def blocks(p: int) -> int:
+        path = []
+        while p < len(b) and p not in inner and b[p]:
+            path.append(p)
             p += 1 + b[p]
-        return None
+        end = inner.get(p, p + 1 if p < len(b) else -1)
+        inner.update(dict.fromkeys(path, end))
+        return end
 
-    while p is not None and p < len(b):
+    flags = b[at + 10]
+    p = at + 13 + (3 << ((flags & 7) + 1) if flags & 128 else 0)
+    path = []
+    end = -1
+    while 0 <= p < len(b):
+        if p in outer:
+            end = outer[p]
+            break
+        path.append(p)
         if b[p] == 0x3B:
-            return p + 1 - at
+            end = p + 1
+            break
         if b[p] == 0x21:
             p = blocks(p + 2)
         elif b[p] == 0x2C and p + 10 <= len(b):
             f = b[p + 9]
             p = blocks(p + 10 + (3 << ((f & 7) + 1) if f & 128 else 0) + 1)
         else:
-            return None
-    return None
+            break
+    outer.update(dict.fromkeys(path, end))
+    return end - at if end >= 0 else None
 
 
 def _jpeg(b: bytes, at: int) -> int | None:
@@ -145,31 +165,66 @@ def _gzip(b: bytes, at: int) -> int | None:
     return p - len(reader.unused_data) - at if reader.eof else None
 
 
+@lru_cache(maxsize=1)
+def _zip_lengths(b: bytes) -> dict[int, int]:
+    """Offset to length of every archive of b: an end record names where its archive starts."""
+    found: dict[int, int] = {}
+    for hit in re.finditer(b"PK\x05\x06", b):
+        end = hit.start()
+        if end + 22 <= len(b):
+            size, start, note = struct.unpack_from("<IIH", b, end + 12)
+            at = end - start - size
+            if end + 22 + note <= len(b):
+                found.setdefault(at, end + 22 + note - at)
+    return found
+
+
 def _zip(b: bytes, at: int) -> int | None:
-    end = b.find(b"PK\x05\x06", at)
-    while end >= 0 and end + 22 <= len(b):
-        size, start, note = struct.unpack_from("<IIH", b, end + 12)
-        if at + start + size == end and end + 22 + note <= len(b):
-            return end + 22 + note - at
-        end = b.find(b"PK\x05\x06", end + 4)
-    return None
+    return _zip_lengths(b).get(at)
+
+
+@lru_cache(maxsize=1)
+def _pdf_ends(b: bytes) -> tuple[list[int], list[tuple[list[int], list[int]]]]:
+    """First end mark of each run of end marks without a header between them, and the run's (limits, ends).
+
+    An end mark closes the objects that start before its limit: the last startxref before it less the offset named
+    there. A run lists its ends from the last one, leaving out those whose limit a later one reaches too.
+    """
+    opens = [m.start() for m in re.finditer(b"%PDF-", b)]
+    firsts: list[int] = []
+    runs: list[list[tuple[int, int]]] = []
+    mark, since, after = -1, 0, 0
+    for hit in re.finditer(b"%%EOF", b):
+        end = hit.start()
+        if not runs or bisect_left(opens, end) > bisect_left(opens, after):
+            firsts.append(end)
+            runs.append([])
+        mark = b.rfind(b"startxref", since, end)
+        said = b[mark + 9 : end].strip() if mark >= 0 else b""
+        if said.isdigit() and len(said.lstrip(b"0")) < 19:
+            runs[-1].append((mark - int(said.lstrip(b"0") or b"0"), end))
+        since, after = end + 5, end
+    kept = []
+    for run in runs:
+        limits, ends = [], []
+        for limit, end in reversed(run):
+            if not limits or limit > limits[-1]:
+                limits.append(limit)
+                ends.append(end)
+        kept.append((limits, ends))
+    return firsts, kept
 
 
 def _pdf(b: bytes, at: int) -> int | None:
     if not (b[at + 5 : at + 6].isdigit() and b[at + 6 : at + 7] == b"." and b[at + 7 : at + 8].isdigit()):
         return None
-    end = b.find(b"%%EOF", at)
-    last = None
-    while end >= 0:
-        mark = b.rfind(b"startxref", at, end)
-        offset = b[mark + 9 : end].strip() if mark >= 0 else b""
-        if offset.isdigit() and at + int(offset) < mark:
-            last = end + 5 - at
-        following = b.find(b"%PDF-", end)
-        end = b.find(b"%%EOF", end + 5)
-        if 0 <= following < end:
-            break
-    return last
+    firsts, runs = _pdf_ends(b)
+    run = bisect_left(firsts, at)
+    if run == len(firsts):
+        return None
+    limits, ends = runs[run]
+    i = bisect_right(limits, at)
+    return ends[i] + 5 - at if i < len(ends) else None
 
 
 def _ogg(b: bytes, at: int) -> int | None:
