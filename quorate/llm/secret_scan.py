@@ -56,17 +56,26 @@ def candidates(docs: DataFrame) -> DataFrame:
         F.concat(F.slice("_q_parts", 2, F.greatest(F.size("_q_parts"), F.lit(1))), none).alias("after"),
     )
     likely = F.filter(around, lambda p: (F.length(p["c"]) >= LEAST) & p["c"].rlike("[0-9]") & p["c"].rlike("[A-Za-z]"))
-    hits = cut.select("doc_id", "_q_text", F.explode(F.array(likely)).alias("_q_hits")).where(F.size("_q_hits") > 0)
-    names = F.transform("_q_hits", lambda p: p["c"])
-    each = hits.select("doc_id", "_q_text", names.alias("_q_names"), "_q_hits", F.explode(F.array_distinct(names)).alias("candidate"))
-    own = F.filter("_q_hits", lambda p: p["c"] == F.col("candidate"))
-    return each.select(
-        "doc_id",
-        "candidate",
-        F.array_distinct(F.transform(own, lambda p: F.struct(*(p[k].alias(k) for k in ("before", "before2", "after"))))).alias("places"),
-        F.size(F.filter("_q_names", lambda x: x == F.col("candidate"))).cast("long").alias("occurrences"),
-        (F.instr("_q_text", F.col("candidate")) - 1).cast("long").alias("start"),
-    )
+    # sorted, equal candidates are neighbours and so are their equal places: each array is walked once however many there are
+    hits = cut.select("doc_id", "_q_text", F.explode(F.array(F.sort_array(likely))).alias("_q_hits")).where(F.size("_q_hits") > 0)
+    at = lambda i: F.get("_q_hits", i)
+    last = F.size("_q_hits") - 1
+    firsts = F.filter(F.sequence(F.lit(0), last), lambda i: (i == 0) | (at(i)["c"] != at(i - 1)["c"]))
+    dealt = hits.select("doc_id", "_q_text", "_q_hits", F.explode(F.array(firsts)).alias("_q_firsts"))
+    ends = F.concat(F.transform(F.slice("_q_firsts", 2, F.size("_q_firsts")), lambda i: i - 1), F.array(last))
+
+    def finding(run: Column) -> Column:
+        new = F.filter(F.sequence(run["a"], run["z"]), lambda i: (i == run["a"]) | ~at(i).eqNullSafe(at(i - 1)))
+        name = at(run["a"])["c"]
+        return F.struct(
+            name.alias("candidate"),
+            F.transform(new, lambda i: F.struct(*(at(i)[k].alias(k) for k in ("before", "before2", "after")))).alias("places"),
+            (run["z"] - run["a"] + 1).cast("long").alias("occurrences"),
+            (F.instr(F.col("_q_text"), name) - 1).cast("long").alias("start"),
+        )
+
+    runs = F.arrays_zip(F.col("_q_firsts").alias("a"), ends.alias("z"))
+    return dealt.select("doc_id", F.inline(F.transform(runs, finding)))
 
 
 def _own_features() -> dict[str, Column]:

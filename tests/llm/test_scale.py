@@ -5,7 +5,7 @@ import time
 
 import numpy as np
 
-from quorate.llm import html_text, minmax, packing, pii, suffix_dedup
+from quorate.llm import html_text, media, minmax, packing, pii, secret_scan, suffix_dedup
 from quorate.llm.merges import Merges
 from test_dedup import brute_groups, brute_repeats, grouped, padded, removed, table, words
 
@@ -112,3 +112,27 @@ def test_personal_data_in_a_long_text():
     base = pii.base_spans(text)
     spans = pii.train().selected(text, base)
     assert len(base) == 40_000 and len(spans) >= 20_000 and time.perf_counter() - start < 60
+
+
+def test_media_long_hostile_texts():
+    """Marks of one format repeated through a long value: every validator stays near linear time."""
+    for data in (b"%PDF-1.4" * 9_000 + b"%%EOF" * 14_000, b"startxref" + b"%%EOF" * 28_000, b"PK\x03\x04PK\x05\x06" * 18_000, (b"GIF89a" + b"\x01" * 7 + b"!!") * 9_000):
+        begun = time.time()
+        media.sniffer().objects(data)
+        assert time.time() - begun < 5
+
+
+def test_media_last_valid_end():
+    pdf = b"%PDF-1.4\nstartxref\n3\n%%EOF"
+    assert media.sniffer().objects(b"ab" + pdf + b"\n%%EOF" + pdf) == [("application/pdf", 2, len(pdf)), ("application/pdf", 8 + len(pdf), len(pdf))]
+    assert media.sniffer().objects(b"%PDF-1.4\nstartxref\n" + b"9" * 5_000 + b"\n%%EOF") == []
+
+
+def test_secrets_many_keys_in_one_text(spark):
+    keys = [f"k{i:05d}abcDEF0123456789" for i in range(8_000)]
+    text = " ".join(keys) + " token = " + keys[5]
+    begun = time.time()
+    rows = {r.candidate: r for r in secret_scan.scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).collect()}
+    assert time.time() - begun < 60 and sorted(rows) == sorted(keys)
+    assert rows[keys[5]].occurrences == 2 and rows[keys[6]].occurrences == 1
+    assert all(rows[k].start == text.index(k) for k in keys[::97])
