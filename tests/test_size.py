@@ -40,3 +40,17 @@ def test_passages(spark, sf, monkeypatch, bits, most, goal, method):
     r = passages.auto_quorum(p, 3, **goal)
     assert r.method == method and r.known == protocol.handshake(WORKLOADS["leak"](spark, sf))
     assert pairs(protocol.exact_after_filter(r).reported) == pairs(protocol.exact_exchange(WORKLOADS["leak"](spark, sf), 3).reported)
+
+
+def rows_of(query: str, spark) -> list:
+    """Its rows at sf0.01, where Spark's tasks must have read a given table for them."""
+    executors = lambda: spark.sparkContext._jsc.sc().statusStore().executorList(False)
+    read = lambda: sum(x.apply(i).totalInputBytes() for x in [executors()] for i in range(x.size()))
+    before = read()
+    rows = driver.queries()[query](spark, "/root/testdata/sf0.01").collect()
+    assert read() - before > 50_000
+    return rows
+
+
+def test_param_table_error_reads_a_table(spark):
+    assert {(r.w, r.bits, r.k): round(r.bound, 3) for r in rows_of("param_table_error", spark)}[3, 30.0, 3] == 0.167
