@@ -54,3 +54,9 @@ def rows_of(query: str, spark) -> list:
 
 def test_param_table_error_reads_a_table(spark):
     assert {(r.w, r.bits, r.k): round(r.bound, 3) for r in rows_of("param_table_error", spark)}[3, 30.0, 3] == 0.167
+
+
+def test_param_table_budget_reads_a_table(spark):
+    rows = {(r.w, r.cap): r for r in rows_of("param_table_budget", spark)}
+    n = protocol.handshake(WORKLOADS["part"](spark, "/root/testdata/sf0.01")).n_max
+    assert rows[3, 0.03].tuned / n == pytest.approx(58.388, abs=1e-3)
