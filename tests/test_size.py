@@ -60,3 +60,7 @@ def test_param_table_budget_reads_a_table(spark):
     rows = {(r.w, r.cap): r for r in rows_of("param_table_budget", spark)}
     n = protocol.handshake(WORKLOADS["part"](spark, "/root/testdata/sf0.01")).n_max
     assert rows[3, 0.03].tuned / n == pytest.approx(58.388, abs=1e-3)
+
+
+def test_rounds_reads_a_table(spark):
+    assert {r.method: (r.rounds, r.handshake_bits) for r in rows_of("rounds", spark)} == {m: (n, 2560) for m, n in (("exact", 1), ("classic", 1), ("sparse", 1), ("exact_after_sparse", 2), ("peer", 4))}
