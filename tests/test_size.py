@@ -64,3 +64,8 @@ def test_param_table_budget_reads_a_table(spark):
 
 def test_rounds_reads_a_table(spark):
     assert {r.method: (r.rounds, r.handshake_bits) for r in rows_of("rounds", spark)} == {m: (n, 2560) for m, n in (("exact", 1), ("classic", 1), ("sparse", 1), ("exact_after_sparse", 2), ("peer", 4))}
+
+
+def test_worked_example_reads_a_table(spark):
+    rows = rows_of("worked_example", spark)
+    assert all(r.reported for r in rows if r.true) and any(r.reported for r in rows if not r.true) and not all(r.reported for r in rows)
