@@ -42,30 +42,37 @@ def test_passages(spark, sf, monkeypatch, bits, most, goal, method):
     assert pairs(protocol.exact_after_filter(r).reported) == pairs(protocol.exact_exchange(WORKLOADS["leak"](spark, sf), 3).reported)
 
 
-def rows_of(query: str, spark) -> list:
-    """Its rows at sf0.01, where Spark's tasks must have read a given table for them."""
-    executors = lambda: spark.sparkContext._jsc.sc().statusStore().executorList(False)
-    read = lambda: sum(x.apply(i).totalInputBytes() for x in [executors()] for i in range(x.size()))
-    before = read()
-    rows = driver.queries()[query](spark, "/root/testdata/sf0.01").collect()
-    assert read() - before > 50_000
-    return rows
+@pytest.fixture(scope="session")
+def fewer(spark, sf, tmp_path_factory):
+    """Tables in which one site of ten, and one of five, is missing."""
+    d = str(tmp_path_factory.mktemp("fewer"))
+    runtime.load(spark, sf, "lineitem").where("l_suppkey % 10 < 9").write.parquet(f"{d}/lineitem.parquet")
+    runtime.load(spark, sf, "orders").where("o_orderpriority <> '1-URGENT'").write.parquet(f"{d}/orders.parquet")
+    return d
 
 
-def test_param_table_error_reads_a_table(spark):
-    assert {(r.w, r.bits, r.k): round(r.bound, 3) for r in rows_of("param_table_error", spark)}[3, 30.0, 3] == 0.167
+def test_param_table_error_reads_a_table(spark, sf, fewer):
+    bounds = lambda d: {(r.w, r.bits, r.k): r.bound for r in driver.queries()["param_table_error"](spark, d).collect()}
+    whole, less = bounds(sf), bounds(fewer)
+    assert whole[3, 30.0, 3] == pytest.approx(0.16698, abs=1e-5)
+    assert len(less) == 18 and all(less[k] < whole[k] for k in whole)
 
 
-def test_param_table_budget_reads_a_table(spark):
-    rows = {(r.w, r.cap): r for r in rows_of("param_table_budget", spark)}
-    n = protocol.handshake(WORKLOADS["part"](spark, "/root/testdata/sf0.01")).n_max
-    assert rows[3, 0.03].tuned / n == pytest.approx(58.388, abs=1e-3)
+def test_param_table_budget_reads_a_table(spark, sf, fewer):
+    bits = lambda d: {(r.w, r.cap): r.tuned / protocol.handshake(WORKLOADS["part"](spark, d)).n_max for r in driver.queries()["param_table_budget"](spark, d).collect()}
+    assert bits(sf)[3, 0.03] == pytest.approx(58.388, abs=1e-3)
+    assert bits(fewer)[3, 0.03] == pytest.approx(58.388 * 7 / 8, abs=1e-3)
 
 
-def test_rounds_reads_a_table(spark):
-    assert {r.method: (r.rounds, r.handshake_bits) for r in rows_of("rounds", spark)} == {m: (n, 2560) for m, n in (("exact", 1), ("classic", 1), ("sparse", 1), ("exact_after_sparse", 2), ("peer", 4))}
+def test_rounds_reads_a_table(spark, sf, fewer):
+    rounds = lambda d: {r.method: (r.rounds, r.handshake_bits) for r in driver.queries()["rounds"](spark, d).collect()}
+    for d, a in ((sf, 10), (fewer, 9)):
+        assert rounds(d) == {m: (n, 256 * a) for m, n in (("exact", 1), ("classic", 1), ("sparse", 1), ("exact_after_sparse", 2), ("peer", 4))}
 
 
-def test_worked_example_reads_a_table(spark):
-    rows = rows_of("worked_example", spark)
-    assert all(r.reported for r in rows if r.true) and any(r.reported for r in rows if not r.true) and not all(r.reported for r in rows)
+def test_worked_example_reads_a_table(spark, sf, fewer):
+    flags = lambda d: driver.queries()["worked_example"](spark, d).collect()
+    for d, a in ((sf, 5), (fewer, 4)):
+        rows = flags(d)
+        assert len({r.site for r in rows}) == a and len(rows) == WORKLOADS["cust"](spark, d).count()
+        assert all(r.reported for r in rows if r.true) and any(r.reported for r in rows if not r.true)
