@@ -6,7 +6,7 @@ from urllib.parse import urlparse
 import pytest
 
 import __spark_entry__ as driver
-from quorate import runtime
+from quorate import experiments, queries, runtime
 from quorate.operators import passages, protocol
 from quorate.sources.tables import WORKLOADS, leak_tokens
 
@@ -76,3 +76,17 @@ def test_worked_example_reads_a_table(spark, sf, fewer):
         rows = flags(d)
         assert len({r.site for r in rows}) == a and len(rows) == WORKLOADS["cust"](spark, d).count()
         assert all(r.reported for r in rows if r.true) and any(r.reported for r in rows if not r.true)
+
+
+@pytest.mark.parametrize("bits,family", [(64, "portable_md5"), (8, "xxhash"), (64, "double")])
+def test_sweep_in_steps(spark, sf, monkeypatch, bits, family):
+    """The measures of filters taken one size after the other are those of all at once, and little is written for them."""
+    monkeypatch.setattr(passages, "WORD_BITS", bits)
+    monkeypatch.setattr(experiments, "WORD_BITS", bits)
+    s = runtime.stored(WORKLOADS["conv"](spark, sf))
+    runs = experiments._grid(("classic", "tuned"), (2, 3, 10), "bits_per_item", (15, 30), (0, 1))
+    mark = written(spark)
+    once = sorted(map(tuple, queries._rounded(experiments.sweep(s, runs, family)).collect()))
+    between = written(spark)
+    steps = sorted(map(tuple, queries._rounded(experiments.sweep(s, runs, family, in_steps=True)).collect()))
+    assert steps == once and written(spark) - between < between - mark
