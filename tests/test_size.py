@@ -90,3 +90,10 @@ def test_sweep_in_steps(spark, sf, monkeypatch, bits, family):
     between = written(spark)
     steps = sorted(map(tuple, queries._rounded(experiments.sweep(s, runs, family, in_steps=True)).collect()))
     assert steps == once and written(spark) - between < between - mark
+
+
+def test_every_method_after_one_handshake(spark, sf, monkeypatch):
+    calls, plain = [], protocol.handshake
+    monkeypatch.setattr(protocol, "handshake", lambda *a: calls.append(a) or plain(*a))
+    results = queries._every_method(WORKLOADS["cust"](spark, sf), 4)
+    assert len(calls) == 1 and len(results) == 9
